@@ -31,13 +31,17 @@ def fingerprint(text: str | None, width: int = 3, seed: int = 42) -> int:
     words = text.encode().lower().split() if text else []
     if not words:
         return 0
-    n = max(1, len(words) - width + 1)
-    digest, join = xxhash.xxh64_intdigest, b" ".join
+    digest, join = xxhash.xxh64_digest, b" ".join
+    if len(words) < width:
+        return int.from_bytes(digest(join(words), seed), "big")
+    n = len(words) - width + 1
     set_bits = np.zeros(BITS, np.int64)
     for at in range(0, n, CHUNK):
-        h = np.array([digest(join(words[i : i + width]), seed) for i in range(at, min(n, at + CHUNK))], "<u8")
-        set_bits += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * set_bits > n, bitorder="little").tobytes(), "little")
+        part = words[at : at + CHUNK + width - 1]
+        runs = zip(*(part[i:] for i in range(width)), strict=False)
+        h = np.frombuffer(b"".join(map(digest, map(join, runs), itertools.repeat(seed))), np.uint8)
+        set_bits += np.unpackbits(h.reshape(-1, 8), axis=1).sum(axis=0, dtype=np.uint32)
+    return int.from_bytes(np.packbits(2 * set_bits > n).tobytes(), "big")
 
 
 def fingerprints(docs: DataFrame, width: int = 3, seed: int = 42) -> DataFrame:
