@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import packing, simhash, vectors
+from . import language, licenses, linededup, mixing, packing, quality, simhash, toxicity, vectors
 from .common import table
 
 
@@ -14,6 +14,23 @@ def op1_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", simhash.hex_fingerprint(F.col("fp")).alias("fingerprint"), "component_id")
 
 
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+
+
+def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(table(spark, sf_dir, "documents"), licenses.known_licenses(spark))
+
+
+def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.identify(table(spark, sf_dir, "documents"))
+
+
 def tokenizer_path() -> str:
     """The public vocabulary that the packing query is bound to; other callers pass their own path."""
     from extentflow import _tokenizer_assets
@@ -25,17 +42,35 @@ def op7_sequence_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
+def op8_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents"))
+
+
+def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linededup.dedup_lines(table(spark, sf_dir, "documents"))
+
+
 def op10_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vectors.top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
 
 
 QUERIES = {
     "op1_simhash_dedup": op1_simhash_dedup,
+    "op2_toxicity": op2_toxicity,
+    "op3_license_scan": op3_license_scan,
+    "op4_quality_rules": op4_quality_rules,
+    "op6_language_id": op6_language_id,
     "op7_sequence_packing": op7_sequence_packing,
+    "op8_source_mixing": op8_source_mixing,
+    "op9_line_dedup": op9_line_dedup,
     "op10_exact_topk": op10_exact_topk,
 }
 
 ORACLES: dict[str, str] = {
+    "op3_license_scan": licenses.oracle_sql(),
+    "op4_quality_rules": quality.oracle_sql(),
+    "op8_source_mixing": mixing.ORACLE_SQL,
+    "op9_line_dedup": linededup.ORACLE_SQL,
     "op10_exact_topk": """
         WITH v AS (
             SELECT DISTINCT ON (vec_id) vec_id, list_transform(embedding, lambda x: CAST(floor(64 * CAST(x AS DOUBLE)) AS BIGINT)) AS e
