@@ -37,7 +37,7 @@ def reorder_buffer(df: DataFrame, places: int, x: str = "x", pos: str = "pos") -
     def run(pdf):
         import pandas as pd
 
-        pdf = pdf.sort_values(pos).reset_index(drop=True)
+        pdf = pdf.drop(columns="_all").sort_values(pos).reset_index(drop=True)
         heap, out, dropped, passed, n = [], [None] * len(pdf), [False] * len(pdf), None, 0
 
         def send():
@@ -57,7 +57,7 @@ def reorder_buffer(df: DataFrame, places: int, x: str = "x", pos: str = "pos") -
             send()
         return pdf.assign(out_pos=pd.array(out, "Int64"), dropped=dropped)
 
-    return df.groupBy(F.lit(0)).applyInPandas(run, schema)
+    return df.withColumn("_all", F.lit(0)).groupBy("_all").applyInPandas(run, schema)
 
 
 def sequential_fold(df: DataFrame, spec: WindowSpec, aggs: list[A.Agg], keys: list[str] | None = None) -> DataFrame:

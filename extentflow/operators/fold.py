@@ -186,7 +186,7 @@ def _holistic(df, spec, aggs, keys):
     for a in aggs:
         counts = df.where(F.col(a.column).isNotNull()).groupBy(*keys, ids.div(F.col(spec.attr) - F.lit(spec.origin), pane_width(spec)).alias("pane"), F.col(a.column).alias("_v")).agg(F.count("*").alias("_n"))
         merged = counts.where(lo <= hi).withColumn("wid", F.explode(F.sequence(lo, hi))).groupBy(*keys, "wid", "_v").agg(F.sum("_n").alias("_n"))
-        one = merged.groupBy(*keys, "wid").agg(F.percentile("_v", F.lit(0.5), "_n").alias(a.name))
+        one = merged.groupBy(*keys, "wid").agg(F.percentile(F.col("_v"), F.lit(0.5), F.col("_n")).alias(a.name))
         out = one if out is None else out.join(one, [*keys, "wid"])
     return out
 

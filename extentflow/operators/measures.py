@@ -47,7 +47,7 @@ def latency(emits: DataFrame, last_members: DataFrame, spec: WindowSpec, keys: l
     a = F.col("emit_at") - ids.extent_end(spec, F.col("wid"))
     b, c = F.col("emit_at") - F.col("last_at"), F.col("emit_pos") - F.col("last_pos")
     named = both.select(a.alias("a"), b.alias("b"), c.alias("c"))
-    return named.agg(F.count("*").alias("emitted"), *[f.alias(f"{n}_{v}") for v in "abc" for n, f in (("mean", F.sum(v) / F.count("*")), ("p50", F.percentile(v, F.lit(0.5))), ("max", F.max(v)))])
+    return named.agg(F.count("*").alias("emitted"), *[f.alias(f"{v}_{n}") for v in "abc" for n, f in (("mean", F.sum(v) / F.count("*")), ("p50", F.percentile(v, F.lit(0.5))), ("max", F.max(v)))])
 
 
 def work_profile(df: DataFrame, spec: WindowSpec) -> DataFrame:

@@ -35,8 +35,8 @@ def chunked_scan(
     turn = (lambda c: F.col(c).desc()) if reverse else (lambda c: F.col(c).asc())
     earlier = Window.partitionBy(*keys).orderBy(turn("_chunk")).rowsBetween(Window.unboundedPreceding, -1)
     merge = {"sum": F.sum, "count": F.sum, "max": F.max, "min": F.min}
-    carried = totals.select(*[F.col(k).alias(f"_k_{k}") for k in keys], F.col("_chunk").alias("_c"), *[merge[kind](f"_t_{n}").over(earlier).alias(f"_b_{n}") for n, (kind, _) in cols.items()])
-    on = keyed["_chunk"].eqNullSafe(carried["_c"])
+    carried = totals.select(*[F.col(k).alias(f"_k_{k}") for k in keys], F.col("_chunk").alias("_chunk_at"), *[merge[kind](f"_t_{n}").over(earlier).alias(f"_b_{n}") for n, (kind, _) in cols.items()])
+    on = keyed["_chunk"].eqNullSafe(carried["_chunk_at"])
     for k in keys:
         on = on & keyed[k].eqNullSafe(carried[f"_k_{k}"])
     inside = Window.partitionBy(*keys, "_chunk").orderBy(*[turn(o) for o in order])
