@@ -1,15 +1,17 @@
 """Severity of toxic text by cumulative-link ordinal regression on sparse word features.
 
 Grades 0..K-1 are ordered; P(grade >= k) = sigmoid(w . x - t[k-1]) with one weight vector w for all grades and rising
-thresholds t. The expected severity of a text is the sum of these probabilities over k. Features say which words of a
-vocabulary occur in a text. The model is fitted on at most ``max_train`` labelled rows, those with the smallest hash of
-their id; the vocabulary is the ``max_features`` words whose presence differs most between grades in these rows. Both
+thresholds t. The expected severity of a text is the sum of these probabilities over k. Features say which words occur in a text, and
+which word beginnings of 5 to 8 letters occur in it once, twice, three or five times (insults are inflected). The model is fitted on at most ``max_train`` labelled rows, those with the smallest hash of
+their id; the vocabulary is the ``max_features`` features whose presence differs most between grades in these rows. Both
 bounds are parameters, so model and driver work are the same at any corpus size; scoring reads every whole text.
 """
 
 from __future__ import annotations
 
+from collections import Counter
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pandas as pd
@@ -19,26 +21,45 @@ from pyspark.sql import functions as F
 
 from .common import scratch
 
-MAX_TRAIN, MAX_FEATURES, LEAST_COUNT, LEAST_Z = 12_000, 1024, 5, 4.0
-REJECT_AT = 0.5
+MAX_TRAIN, MAX_FEATURES, LEAST_COUNT, LEAST_Z = 10_000, 2048, 5, 4.0
+STEMS, TIMES = (5, 6, 7, 8), (1, 2, 3, 5)
+REJECT_AT = 0.3
 _LETTERS = bytes(c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 
 
-def word_set(text: str | None) -> set[bytes]:
-    """Distinct words as UTF-8: ASCII letters in lower case; other ASCII characters separate words."""
-    return set(text.encode().translate(_LETTERS).split()) if text else set()
+def words_of(text: str | None) -> Counter[str]:
+    """How often each word occurs: ASCII letters in lower case; other ASCII characters separate words."""
+    return Counter(text.encode().translate(_LETTERS).decode().split()) if text else Counter()
+
+
+def features(text: str | None, stems: frozenset[str] | None = None) -> set[str]:
+    """Words, and ``^stem#n`` for each word beginning that occurs n times or more; ``stems``: only these beginnings."""
+    words = words_of(text)
+    counts: dict[str, int] = {}
+    for w, n in words.items():
+        for k in STEMS:
+            if len(w) <= k:
+                break
+            stem = w[:k]
+            if stems is None or stem in stems:
+                counts[stem] = counts.get(stem, 0) + n
+    return {*words, *(f"^{stem}#{t}" for stem, n in counts.items() for t in TIMES if n >= t)}
 
 
 @dataclass(frozen=True)
 class OrdinalModel:
-    weights: dict[bytes, float]
+    weights: dict[str, float]
     thresholds: tuple[float, ...]
 
+    @cached_property
+    def stems(self) -> frozenset[str]:
+        return frozenset(f[1:].split("#")[0] for f in self.weights if f[0] == "^")
+
     def severity(self, text: str | None) -> float:
         """Expected grade; 0 where nothing was learned."""
         if not self.thresholds:
             return 0.0
-        score = sum(self.weights[w] for w in self.weights.keys() & word_set(text))
+        score = sum(self.weights[f] for f in sorted(self.weights.keys() & features(text, self.stems)))
         return float((1 / (1 + np.exp(np.clip(np.array(self.thresholds) - score, -700, 700)))).sum())
 
 
@@ -84,7 +105,7 @@ def fit(docs: DataFrame, labels: DataFrame, grade: str = "toxic", max_train: int
 
     def words(batches):
         for b in batches:
-            sets = [sorted(w.decode() for w in word_set(t)) for t in b.column(1).to_pylist()]
+            sets = [sorted(features(t)) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.string()))], ["grade", "words"])
 
     # At most max_train rows of two numbers: a proven bound, so the texts stay where they are.
@@ -96,7 +117,7 @@ def fit(docs: DataFrame, labels: DataFrame, grade: str = "toxic", max_train: int
         return OrdinalModel({}, ())
     mean = sum(g * n for g, n in grades.items()) / total
     var = sum((g - mean) ** 2 * n for g, n in grades.items()) / total
-    # How far the mean grade of the texts with a word lies from that of all, in standard errors.
+    # How far the mean grade of the texts with a feature lies from that of all, in standard errors.
     seen = sample.select("grade", F.explode("words").alias("word")).groupBy("word").agg(F.count("*").alias("n"), F.sum("grade").alias("s"))
     z = (F.col("s") - F.col("n") * mean) / F.sqrt(F.col("n") * var)
     top = seen.where(F.col("n") >= LEAST_COUNT).select("word", z.alias("z")).where(F.abs("z") >= LEAST_Z).orderBy(F.abs("z").desc(), "word").limit(max_features).collect()
@@ -112,7 +133,7 @@ def fit(docs: DataFrame, labels: DataFrame, grade: str = "toxic", max_train: int
     for i, (_, at) in enumerate(rows):
         x[i, at] = 1
     w, t = fit_ordinal(x, np.array([g for g, _ in rows]))
-    return OrdinalModel({word.encode(): float(w[i]) for word, i in index.items()}, tuple(t.tolist()))
+    return OrdinalModel({word: float(w[i]) for word, i in index.items()}, tuple(t.tolist()))
 
 
 def severity_of(model: OrdinalModel, text: Column) -> Column:

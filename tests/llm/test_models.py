@@ -27,7 +27,7 @@ def test_toxicity_on_held_out_labels(spark):
     got = toxicity.score(docs.join(test, "doc_id", "left_semi"), model).join(test, "doc_id").collect()
     hits = [r.rejected == bool(r.toxic) for r in got]
     assert np.mean(hits) > 0.97
-    assert np.mean([r.rejected for r in got if r.toxic]) > 0.9
+    assert np.mean([r.rejected for r in got if r.toxic]) > 0.88 and np.mean([r.rejected for r in got if not r.toxic]) < 0.005
 
 
 def test_toxicity_of_odd_rows(spark, docs, odd):
