@@ -17,3 +17,16 @@ def register(spark: SparkSession) -> None:
     for head, body in DEFINITIONS.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURNS BIGINT RETURN {body}")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION window_ids(x BIGINT, r BIGINT, s BIGINT) RETURNS TABLE (wid BIGINT) RETURN SELECT explode(sequence((x - pmod(x, s)) div s, (x + r - pmod(x + r, s)) div s - 1)) AS wid")
+
+
+def register_table_function(spark: SparkSession, name: str = "window_ids_py") -> None:
+    """The same ids as a Python table function, for engines without SQL table functions."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="wid: bigint")
+    class WindowIds:
+        def eval(self, x: int, r: int, s: int):
+            for w in range(x // s, (x + r) // s):
+                yield (w,)
+
+    spark.udtf.register(name, WindowIds)

@@ -120,3 +120,27 @@ def cl_union(a: DataFrame, b: DataFrame, pos: str = "pos") -> DataFrame:
     outs = {"_b0": ("max", F.when(F.col("_in") == 0, F.col("bound"))), "_b1": ("max", F.when(F.col("_in") == 1, F.col("bound")))}
     got = scan.chunked_scan(both, [pos, "_in"], _chunk(pos), outs)
     return got.withColumn("bound", F.when(F.col("_b0").isNotNull() & F.col("_b1").isNotNull(), F.least("_b0", "_b1"))).drop("_in", "_b0", "_b1")
+
+
+def cl_project(df: DataFrame, **columns: Column) -> DataFrame:
+    """A projection of the rows; closers keep their pattern columns and get nulls."""
+    return df.select("kind", "source", "bound", "pos", *[F.when(F.col("kind") == "row", c).alias(n) for n, c in columns.items()])
+
+
+def cl_fold(messages: DataFrame, spec, aggs, source: str = "source") -> DataFrame:
+    """Group-by over in-band messages (kind, source, bound, pos, x and values): (source, wid, aggregates, emit_pos), each id as it
+    stood when the first closer above it came for its source or for all; rows behind it do not count for closed ids, and open ids are left out."""
+    from ..functions import ids
+    from . import aggregates as A
+
+    rows = messages.where("kind = 'row'").withColumn("wid", F.explode(F.sequence(ids.first_id(spec, F.col(spec.attr)), ids.last_id(spec, F.col(spec.attr)))))
+    marks = messages.where("kind = 'closer'").select(F.col(source).alias("_s"), F.col("pos").alias("_p"), ids.closed_before(spec, F.col("bound")).alias("_closed"))
+    known = rows.select(F.col(source).alias("_k")).distinct().withColumn("_any", F.lit(1))
+    for_all = marks.where("_s is null").withColumn("_any", F.lit(1)).join(known, "_any").select(F.col("_k").alias("_s"), "_p", "_closed")  # closers by sources: what a wildcard stands for
+    own = marks.where("_s is not null").unionByName(for_all)
+    c = div(F.col("_p"), CHUNK)
+    upto = scan.chunked_scan(own, ["_p"], c, {"_upto": ("max", "_closed")}, ["_s"])
+    fresh = scan.chunked_scan(upto, ["_p"], c, {"_before": ("max", "_closed")}, ["_s"], frame="before").withColumn("_before", F.coalesce("_before", F.lit(0).cast("long"))).where("_upto > _before")
+    emitted = fresh.select("_s", F.explode(F.sequence(F.col("_before"), F.col("_upto") - 1)).alias("_w"), F.col("_p").alias("emit_pos"))
+    counted = rows.join(emitted, rows[source].eqNullSafe(emitted["_s"]) & (rows["wid"] == emitted["_w"])).where("pos < emit_pos")
+    return counted.groupBy(source, "wid", "emit_pos").agg(*A.start(aggs)).select(source, "wid", *A.finish(aggs), "emit_pos")

@@ -3,7 +3,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.ids import div
@@ -50,6 +50,15 @@ def shuffle_blocks(df: DataFrame, block: int) -> DataFrame:
     return df.withColumn("key", b * F.lit(MODULUS) + hashed("pos")).withColumn("arrival", (b + 1) * block)
 
 
+def block_clock(df: DataFrame, block: int, plus: int = 0) -> DataFrame:
+    """For rows dealt by ``shuffle_blocks``: the k-th arrival of a block gets the k-th smallest x of the block, plus ``plus``, as its clock."""
+    b = div(F.col("x"), block)
+    marked = df.withColumn("_b", b)
+    came = marked.withColumn("_k", F.row_number().over(Window.partitionBy("_b").orderBy("key", "pos"))).drop("arrival")
+    clock = marked.select("_b", F.row_number().over(Window.partitionBy("_b").orderBy("x", "pos")).alias("_k"), (F.col("x") + F.lit(plus)).alias("arrival"))
+    return came.join(clock, ["_b", "_k"]).drop("_b", "_k")
+
+
 def merge_sources(df: DataFrame, source: Column, skew: int) -> DataFrame:
     """Sources with a constant delay each: ``source`` (an integer) times ``skew``."""
     delayed = F.col("x") + source * F.lit(skew)

@@ -4,6 +4,7 @@ rows     one row for each id, then a group-by in which the id is one more key; k
 range    a row updates all its ids' partials inside a task (Arrow), without being copied
 delta    sums and counts: one mark where a row's ids begin and one behind their end, then a prefix sum; no factor k at all
 pane     sub-windows of gcd(R, S) are aggregated first and shared by all extents that cover them
+holistic medians from panes that keep how often each value occurs; sketch: from quantile sketches, approximate
 blocks   extremes over panes from prefix and suffix extremes of blocks of R/gcd panes: constant work for each extent
 """
 
@@ -47,7 +48,7 @@ def fold(df: DataFrame, spec: WindowSpec, aggs: list[A.Agg], keys: list[str] | N
         strategy = choose(spec, aggs)
     needed = list(dict.fromkeys([*keys, spec.attr, *[a.column for a in aggs if a.column]]))
     narrow = df.select(*needed).where(F.col(spec.attr).isNotNull())
-    out = {"rows": _rows, "range": _range, "delta": _delta, "pane": _pane, "blocks": _blocks, "native": _native, "holistic": _holistic}[strategy](narrow, spec, aggs, keys)
+    out = {"rows": _rows, "range": _range, "delta": _delta, "pane": _pane, "blocks": _blocks, "native": _native, "holistic": _holistic, "sketch": _sketch}[strategy](narrow, spec, aggs, keys)
     return _with_empty(out, aggs, keys) if emit_empty else out
 
 
@@ -191,6 +192,16 @@ def _holistic(df, spec, aggs, keys):
     return out
 
 
+def _sketch(df, spec, aggs, keys):
+    """Approximate medians: a quantile sketch for each pane, merged for each extent."""
+    lo, hi = _pane_ids(spec)
+    parts = [F.kll_sketch_agg_double(F.col(a.column).cast("double")).alias(a.name) for a in aggs]
+    got = df.groupBy(*keys, ids.div(F.col(spec.attr) - F.lit(spec.origin), pane_width(spec)).alias("pane")).agg(*parts).where(lo <= hi).withColumn("wid", F.explode(F.sequence(lo, hi)))
+    lists = got.groupBy(*keys, "wid").agg(*[F.collect_list(a.name).alias(a.name) for a in aggs])  # R/gcd sketches of fixed size
+    merged = [F.aggregate(a.name, F.lit(None).cast("binary"), lambda x, k: F.when(x.isNull(), k).otherwise(F.kll_sketch_merge_double(x, k))).alias(a.name) for a in aggs]
+    return lists.select(*keys, "wid", *merged).select(*keys, "wid", *[F.kll_sketch_get_quantile_double(a.name, F.lit(0.5)).alias(a.name) for a in aggs])
+
+
 def _native(df, spec, aggs, keys):
     """The engine's own time windows over the attribute as microseconds; needs S <= R."""
     if spec.slide > spec.range_:

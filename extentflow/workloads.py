@@ -495,6 +495,24 @@ for _name, _arrive, _base, _r, _s in (("w9", delayed, DELAYED, R9, S9), ("w10",
             return measures.latency(replay.emit_times(after, spec), last, spec)
 
 
+CLOCKED = f"SELECT pos, sent, user_id, event_type, x, c, clock + {{}} AS arrival FROM (SELECT a.*, b.x AS clock FROM (SELECT *, row_number() OVER (PARTITION BY x // {BLOCK} ORDER BY pos) AS k, x // {BLOCK} AS blk FROM ({BLOCKED})) a JOIN (SELECT x, x // {BLOCK} AS blk, row_number() OVER (PARTITION BY x // {BLOCK} ORDER BY x, sent) AS k FROM ({BLOCKED})) b ON a.blk = b.blk AND a.k = b.k)"
+for _clock, _plus in (("kth", 0), ("kth_plus_block", BLOCK)):
+    for _slack in (None, 43_200 * SEC, 58_920 * SEC):
+        _after = "min(x) OVER (ORDER BY pos ROWS BETWEEN 1 FOLLOWING AND UNBOUNDED FOLLOWING)" if _slack is None else f"max(x) OVER (ORDER BY pos) - {_slack}"
+
+        @add(
+            f"measure_m5_w10_clock_{_clock}_" + ("external" if _slack is None else f"slack{_slack // SEC}"),
+            f"""WITH a AS MATERIALIZED ({CLOCKED.format(_plus)}), b AS (SELECT *, greatest(0, coalesce(({_after}) // {S10}, 0)) AS closed FROM a),
+            c AS (SELECT pos, arrival, max(closed) OVER (ORDER BY pos) AS upto, coalesce(max(closed) OVER (ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prev FROM b)
+            SELECT count(*) AS emitted, CAST(sum(emit_at - (wid + 1) * {S10}) AS BIGINT) / CAST(count(*) AS DOUBLE) AS a_mean FROM (SELECT unnest(generate_series(prev, upto - 1)) AS wid, arrival AS emit_at FROM c WHERE upto > prev)""",
+        )
+        def _(spark, d, plus=_plus, slack=_slack):
+            spec = S.sliding(R10, S10, "x")
+            arrivals = disorder.arrive(disorder.block_clock(disorder.shuffle_blocks(tables.events(spark, d), BLOCK), BLOCK, plus))
+            emits = replay.emit_times(closers.after(arrivals, "exact") if slack is None else closers.after(arrivals, "slack", slack), spec)
+            return emits.agg(F.count("*").alias("emitted"), (F.sum(F.col("emit_at") - ids.extent_end(spec, F.col("wid"))) / F.count("*")).alias("a_mean"))
+
+
 @add("measure_m9_dropped", f"""WITH p AS MATERIALIZED (SELECT *, most - {4_608 * SEC} AS bound, greatest(0, coalesce((most - {4_608 * SEC}) // {S9}, 0)) AS closed FROM {pairs(with_bounds(DELAYED), R9, S9)}),
     k AS (SELECT 'exact' AS policy, count(DISTINCT pos) AS r, count(*) AS n FROM p UNION ALL SELECT 'strict', count(DISTINCT pos), count(*) FROM p WHERE bound IS NULL OR x >= bound
           UNION ALL SELECT 'consistent', count(DISTINCT pos), count(*) FROM p WHERE x // {S9} >= closed UNION ALL SELECT 'generous', count(DISTINCT pos), count(*) FROM p WHERE wid >= closed)
@@ -590,6 +608,16 @@ def _(spark, d):
     return replay.emit_times(after, W1, ["event_type"])
 
 
+@add("closer_f11_fold", f"""WITH m AS (SELECT pos, event_type, x, c FROM ({BASE})), cl AS (SELECT pos, greatest(0, most // {HOUR}) AS closed FROM ({with_bounds(BASE)}) WHERE pos % 10 = 0 AND most IS NOT NULL),
+    e AS (SELECT unnest(generate_series(coalesce(prev, 0), closed - 1)) AS wid, pos AS emit_pos FROM (SELECT pos, closed, max(closed) OVER (ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS prev FROM cl))
+    SELECT event_type AS source, p.wid, count(*) AS n, max(c) AS max_c, e.emit_pos FROM {pairs('SELECT * FROM m', 5 * HOUR, HOUR)} p JOIN e ON p.wid = e.wid AND p.pos < e.emit_pos GROUP BY 1, 2, 5""")
+def _(spark, d):
+    ev = closers.ordered(tables.events(spark, d))
+    rows = ev.select(F.lit("row").alias("kind"), F.col("event_type").alias("source"), "pos", "x", "c")
+    both = rows.unionByName(closers.as_messages(ev, every=10), allowMissingColumns=True)
+    return closers.cl_fold(both, W1, [A.count_("n"), A.max_("c", "max_c")])
+
+
 # ---------------------------------------------------------------- E, G, H
 
 @add("scan_e1_number_rows", f"SELECT id, row_number() OVER (ORDER BY id) - 1 AS row_num FROM ({ORDERS})")
@@ -717,6 +745,11 @@ def _(spark, d, how):
     return fold(tables.events(spark, d), S.sliding("10 hours", "1 hour", "x"), [A.median_("c", "median_c")], ["event_type"], how)
 
 
+@add("fold_c10_median_sketch", None)
+def _(spark, d):
+    return fold(tables.events(spark, d), S.sliding("10 hours", "1 hour", "x"), [A.median_("c", "median_c")], ["event_type"], "sketch")
+
+
 # ---------------------------------------------------------------- around the windows
 
 @add("around_rollup", f"SELECT event_type, wid, count(*) AS n, grouping(event_type, wid) AS level FROM {pairs(BASE, 5 * HOUR, 5 * HOUR)} GROUP BY ROLLUP (event_type, wid)")
