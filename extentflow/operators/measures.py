@@ -81,7 +81,7 @@ def state_profile(df: DataFrame, spec: WindowSpec, keys: list[str], pos: str = "
         sums = marks.groupBy("p").agg(F.sum("d").alias("d"))
         return scan.chunked_scan(sums, ["p"], div(F.col("p"), 4096), {"live": ("sum", "d")}).agg(F.max("live").alias(name))
 
-    return most(lives, "most_partials").crossJoin(F.broadcast(most(held, "most_rows")))  # one row each
+    return df.sparkSession.range(1).select(most(lives, "most_partials").scalar().alias("most_partials"), most(held, "most_rows").scalar().alias("most_rows"))
 
 
 def disorder_profile(df: DataFrame, x: str = "x", pos: str = "pos", chunk: int = 1 << 32) -> DataFrame:
@@ -100,8 +100,9 @@ def drop_profile(df: DataFrame, spec: WindowSpec, bound="bound") -> DataFrame:
     from .replay import all_policies
 
     kept = all_policies(df, spec, bound).groupBy("policy").agg(F.count("*").alias("r"), F.sum(F.col("hi") - F.col("lo") + 1).alias("p"))
-    full = kept.where("policy = 'exact'").select(F.col("r").alias("_r"), F.col("p").alias("_p"))
-    return kept.where("policy <> 'exact'").crossJoin(F.broadcast(full)).select("policy", (F.col("_r") - F.col("r")).alias("rows_lost"), (F.col("_p") - F.col("p")).alias("pairs_lost"))  # four rows by one
+    full = kept.where("policy = 'exact'")
+    rows, pairs = full.select("r").scalar(), full.select("p").scalar()
+    return kept.where("policy <> 'exact'").select("policy", (rows - F.col("r")).alias("rows_lost"), (pairs - F.col("p")).alias("pairs_lost"))
 
 
 def run_seconds(df: DataFrame, times: int = 3) -> float:
