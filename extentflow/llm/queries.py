@@ -74,6 +74,7 @@ QUERIES = {
 ORACLES: dict[str, str] = {
     "op3_license_scan": licenses.oracle_sql(),
     "op4_quality_rules": quality.oracle_sql(),
+    "op5_suffix_dedup": spandedup.ORACLE_SQL,
     "op8_source_mixing": mixing.ORACLE_SQL,
     "op9_line_dedup": linededup.ORACLE_SQL,
     "op10_exact_topk": """

@@ -198,3 +198,25 @@ def dedup_spans(docs: DataFrame, span: int = SPAN, crowd: int = CROWD, with_byte
     joined = docs.select(*_identity(), F.col("doc_id").cast("long"), "text").join(ranges, TEXT, "left").select("doc_id", "text", "ranges")
     out = joined.mapInArrow(run, schema)
     return out if with_bytes else out.drop("kept")
+
+
+ORACLE_SQL = f"""
+    WITH d AS (
+        SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, ''))) AS n FROM documents
+    ), w AS (
+        SELECT doc_id, i, md5(substr(h, 2 * i + 1, {2 * SPAN})) AS m FROM (SELECT doc_id, h, unnest(generate_series(0, n - {SPAN})) AS i FROM d)
+    ), again AS (
+        SELECT doc_id, i FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY m) AS c FROM w) WHERE c > 1
+    ), marked AS (
+        SELECT doc_id, i, CASE WHEN i - lag(i) OVER (PARTITION BY doc_id ORDER BY i) <= {SPAN} THEN 0 ELSE 1 END AS fresh FROM again
+    ), gone AS (
+        SELECT doc_id, min(i) AS lo, max(i) + {SPAN} AS hi FROM (SELECT *, sum(fresh) OVER (PARTITION BY doc_id ORDER BY i) AS g FROM marked) GROUP BY doc_id, g
+    ), kept AS (
+        SELECT doc_id, coalesce(lag(hi) OVER (PARTITION BY doc_id ORDER BY lo), 0) AS a, lo AS b FROM gone
+        UNION ALL SELECT d.doc_id, coalesce(max(hi), 0), any_value(n) FROM d LEFT JOIN gone ON d.doc_id = gone.doc_id GROUP BY d.doc_id
+    ), texts AS (
+        SELECT kept.doc_id, sha256(unhex(string_agg(substr(h, 2 * a + 1, 2 * (b - a)), '' ORDER BY a))) AS kept_sha256 FROM kept JOIN d ON kept.doc_id = d.doc_id GROUP BY kept.doc_id
+    )
+    SELECT d.doc_id, CAST(any_value(n) AS BIGINT) AS n_bytes, CAST(coalesce(sum(hi - lo), 0) AS BIGINT) AS n_removed, CAST(count(lo) AS BIGINT) AS n_spans, any_value(kept_sha256) AS kept_sha256
+    FROM d LEFT JOIN gone ON d.doc_id = gone.doc_id JOIN texts ON texts.doc_id = d.doc_id GROUP BY d.doc_id
+"""
