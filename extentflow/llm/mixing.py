@@ -12,6 +12,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import scratch
+
 SPLIT = 256.0
 
 
@@ -58,6 +60,7 @@ def mix(docs: DataFrame, by: str = "source", weights: dict[str, float] | None =
     table = rates(docs, by, weights, exponent, budget)
     parts = F.greatest(F.lit(1), F.ceil(F.col("rate") / SPLIT)).cast("int")
     table = table.select("key", parts.alias("_parts"), (F.col("rate") / parts).alias("_part")).select(F.col("key").alias("_key"), "_parts", poisson_table(F.col("_part")).alias("_cdf"))
+    table = scratch(table, "rates")  # a written table has a size, by which the join below is a broadcast only where it is small
     plain = docs.drop("copy")
     # Equal to null-safe equality, but a hash join: how the small side gets there is for its measured size to decide.
     joined = plain.join(table, F.col(by).cast("string").eqNullSafe(F.col("_key")))
