@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-DIM, CLUSTERS, SAMPLE, MOST_LANGUAGES, STEPS = 4096, 4, 4000, 256, 12
+DIM, CLUSTERS, SAMPLE, MOST_LANGUAGES, STEPS = 4096, 4, 2400, 256, 12
 UNKNOWN = "und"
 _LETTERS = bytes(c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 _SHIFT = np.uint32(32 - DIM.bit_length() + 1)
@@ -98,9 +98,12 @@ def fit(labelled: DataFrame, clusters: int = CLUSTERS, sample: int = SAMPLE) ->
     got = chosen.select("lang", "text").mapInArrow(run, "lang string, tf binary").collect()
     got.sort(key=lambda r: (r.lang, bytes(r.tf)))  # an order that doesn't depend on how rows arrive
     lang = np.array([r.lang for r in got])
-    tf = np.array([np.frombuffer(r.tf, np.float32) for r in got]).reshape(len(got), DIM)
-    idf = np.log((1 + len(tf)) / (1 + (tf > 0).sum(axis=0))) + 1
-    x = _unit(np.log1p(tf) * idf).astype(np.float32)
+    x = np.array([np.frombuffer(r.tf, np.float32) for r in got]).reshape(len(got), DIM)
+    del got
+    idf = (np.log((1 + len(x)) / (1 + (x > 0).sum(axis=0))) + 1).astype(np.float32)
+    np.log1p(x, out=x)
+    x *= idf
+    x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
     names, centroids, least = [], [], []
     for one in sorted(set(lang.tolist())):
         own = x[lang == one]
