@@ -111,6 +111,39 @@ def test_wide_simhash_finds_similar_texts_only(docs, odd):
     assert simhash_wide.keep_one_similar(docs([])).count() == 0
 
 
+def jaccard_components(rows, similarity=0.8):
+    """Brute force: the smallest id reachable over pairs of the similarity, and the pairs."""
+    sets = {i: {tuple(t.split()[k : k + 5]) for k in range(len(t.split()) - 4)} for i, t in rows}
+    root, close = {i: i for i in sets}, []
+    for a in sets:
+        for b in sets:
+            if a < b and len(sets[a] & sets[b]) / len(sets[a] | sets[b]) >= similarity:
+                close.append((a, b))
+                low, high = sorted((root[a], root[b]))
+                root = {i: low if r == high else r for i, r in root.items()}
+    return root, close
+
+
+def test_near_duplicates_in_a_template_crowd(docs):
+    """Hundreds of pages of one template (about 0.7 alike), with planted pairs of 0.8 and more."""
+    rng = random.Random(5)
+    template = [f"t{i}" for i in range(250)]
+    rows = []
+    for g in range(360):
+        words = template[:]
+        at = rng.randrange(200)
+        words[at : at + 40] = [f"p{g}x{i}" for i in range(40)]
+        rows.append((len(rows), " ".join(words)))
+        if g % 9 == 0:
+            near = words[:]
+            near[at + 5 : at + 25] = [f"q{g}x{i}" for i in range(20)]
+            rows.append((len(rows), " ".join(near)))
+    root, close = jaccard_components(rows)
+    assert len(close) >= 40 and len(set(root.values())) > 300
+    for part in (simhash_wide.PART, 20_000):  # one part for each crowded key, and several
+        assert {r.doc_id: r.component_id for r in simhash_wide.similar_components(docs(rows), part=part).collect()} == root
+
+
 @pytest.mark.parametrize("seed", range(40))
 def test_suffix_blocks_against_counting(seed):
     rng = random.Random(seed)
