@@ -144,6 +144,22 @@ def test_near_duplicates_in_a_template_crowd(docs):
         assert {r.doc_id: r.component_id for r in simhash_wide.similar_components(docs(rows), part=part).collect()} == root
 
 
+def test_near_duplicates_just_above_and_below_the_bound(docs):
+    """Pairs at 0.80 to 0.81 are linked and pairs at 0.79 to 0.80 are not: no distance cut, no chance."""
+    assert simhash_wide.miss(0.8) < 1e-9
+    rows = []
+    for g in range(150):
+        base = [f"g{g}w{i}" for i in range(204)]  # 200 shingles
+        for cut in (0, 22, 23):  # shingles replaced at the end: 178 / 222 = 0.802, 177 / 223 = 0.794
+            words = base[: 204 - cut] + [f"g{g}c{cut}n{i}" for i in range(cut)]
+            rows.append((len(rows), " ".join(words)))
+    near = {g: [r for r in rows[3 * g : 3 * g + 3]] for g in range(150)}
+    for pair, linked in (((0, 1), True), ((0, 2), False)):
+        some = [near[g][k] for g in near for k in pair]
+        got = {r.doc_id: r.component_id for r in simhash_wide.similar_components(docs(some)).collect()}
+        assert all((got[near[g][0][0]] == got[near[g][pair[1]][0]]) is linked for g in near)
+
+
 @pytest.mark.parametrize("seed", range(40))
 def test_suffix_blocks_against_counting(seed):
     rng = random.Random(seed)
