@@ -5,7 +5,7 @@ Each generator appends to every arrival the bound in force *before* it (``bound`
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.ids import div
@@ -28,19 +28,48 @@ def slack_time(df: DataFrame, slack: int, x: str = "x", pos: str = "pos") -> Dat
     return ordered(df, x, pos).withColumn("bound", F.col("bound") - F.lit(slack))
 
 
-def slack_rows(df: DataFrame, n: int, x: str = "x", pos: str = "pos", chunks: int = 64) -> DataFrame:
-    """No row is more than n places out of order: the (n+1)-th greatest x so far. Chunks carry their n + 1 greatest values."""
+def _top_before(tops: DataFrame, last: int, n: int) -> DataFrame:
+    """(_chunk, _carried): the n + 1 greatest values of all earlier chunks, from the greatest values ``_top`` of each of the chunks up to ``last``.
+
+    ``CHUNK`` chunks are one group; what comes before a group is found in the same way from the groups' own greatest values.
+    """
+    import heapq
+
+    import pandas as pd
+
+    keyed = tops.withColumn("_up", _chunk("_chunk"))
+    if last < CHUNK:
+        keyed = keyed.withColumn("_head", F.array().cast("array<long>"))
+    else:
+
+        def merge(pdf: pd.DataFrame) -> pd.DataFrame:
+            best = heapq.nlargest(n + 1, (int(v) for t in pdf["_top"] for v in t))
+            return pd.DataFrame({"_chunk": [pdf["_up"].iloc[0]], "_top": [best]})
+
+        upper = _top_before(keyed.groupBy("_up").applyInPandas(merge, "_chunk long, _top array<long>"), last // CHUNK, n)
+        keyed = keyed.join(upper.select(F.col("_chunk").alias("_up"), F.col("_carried").alias("_head")), "_up")
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("_chunk")
+        best, carried = [int(v) for v in pdf["_head"].iloc[0]], []
+        for t in pdf["_top"]:
+            carried.append(best)
+            best = heapq.nlargest(n + 1, [*best, *(int(v) for v in t)])
+        return pd.DataFrame({"_chunk": pdf["_chunk"].to_numpy(), "_carried": carried})
+
+    return keyed.groupBy("_up").applyInPandas(run, "_chunk long, _carried array<long>")
+
+
+def slack_rows(df: DataFrame, n: int, x: str = "x", pos: str = "pos", size: int = CHUNK) -> DataFrame:
+    """No row is more than n places out of order: the (n+1)-th greatest x so far. Chunks of ``size`` places carry their n + 1 greatest values."""
     import heapq
 
     import pandas as pd
 
     last = df.agg(F.max(pos)).first()[0]
-    size = max(1, -(-((last or 0) + 1) // chunks))
     keyed = df.withColumn("_chunk", _chunk(pos, size))
-    top = keyed.select("_chunk", x).groupBy("_chunk").agg(F.slice(F.sort_array(F.collect_list(x), asc=False), 1, n + 1).alias("_top"))
-    before = Window.orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)  # a row for each chunk
-    carried = top.select("_chunk", F.slice(F.sort_array(F.flatten(F.collect_list("_top").over(before)), asc=False), 1, n + 1).alias("_carried"))
-    joined = keyed.join(carried, "_chunk")
+    top = keyed.select("_chunk", x).groupBy("_chunk").agg(F.slice(F.sort_array(F.collect_list(x), asc=False), 1, n + 1).alias("_top"))  # at most ``size`` values each
+    joined = keyed.join(_top_before(top, (last or 0) // size, n), "_chunk")
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema) + ", bound long"
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:

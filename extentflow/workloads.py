@@ -577,6 +577,11 @@ def _(spark, d):
     return closers.slack_rows(delayed(spark, d).where("pos < 2000").select("pos", "x"), 20).select("pos", "bound")
 
 
+@add("closer_f5_slack_rows_whole", None)  # every arrival; the SQL above is quadratic, so a test holds this against a heap
+def _(spark, d):
+    return closers.slack_rows(delayed(spark, d).select("pos", "x"), 20).select("pos", "bound")
+
+
 @add("closer_f7_block_end", f"SELECT pos, x // {BLOCK} * {BLOCK} AS bound FROM ({BLOCKED})")
 def _(spark, d):
     return closers.block_end(blocked(spark, d), BLOCK).select("pos", "bound")

@@ -209,3 +209,29 @@ def test_measures_count_missing_as_wrong(spark):
     r = measures.accuracy(measures.compare(got, exact, "n")).first()
     assert (r.extents, r.missing, r.wrong, r.zero_exact) == (3, 1, 2, 1)
     assert r.error_pct == 50.0
+
+
+def heap_bounds(values, n):
+    best, out = [], []
+    for v in values:
+        out.append(best[n] if len(best) > n else None)
+        best = sorted([*best, v], reverse=True)[: n + 1]
+    return out
+
+
+def test_slack_rows_in_many_chunks(spark, monkeypatch):
+    rng = random.Random(3)
+    xs = [i + rng.randrange(40) for i in range(900)]
+    df = spark.createDataFrame(list(enumerate(xs)), "pos long, x long")
+    monkeypatch.setattr(closers, "CHUNK", 8)  # three levels of groups
+    got = {r.pos: r.bound for r in closers.slack_rows(df, 20, size=7).collect()}
+    assert [got[i] for i in range(900)] == heap_bounds(xs, 20)
+
+
+def test_slack_rows_query_covers_every_arrival(spark):
+    from extentflow import workloads
+
+    d = "/root/testdata/sf0.01"
+    rows = sorted((r.pos, r.x) for r in workloads.delayed(spark, d).select("pos", "x").collect())
+    got = {r.pos: r.bound for r in workloads.QUERIES["closer_f5_slack_rows_whole"](spark, d).collect()}
+    assert len(rows) > 2000 and [got[p] for p, _ in rows] == heap_bounds([x for _, x in rows], 20)
