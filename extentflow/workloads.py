@@ -558,7 +558,7 @@ def _(spark, d):
 
 
 def _types(ev: DataFrame) -> list[str]:
-    return sorted(r.event_type for r in ev.select("event_type").distinct().limit(64).collect())
+    return sorted(r.event_type for r in ev.select("event_type").distinct().collect())
 
 
 @add("closer_f3_all_sources", f"SELECT pos, CASE WHEN count(DISTINCT event_type) = (SELECT count(DISTINCT event_type) FROM events) THEN min(m) END AS bound FROM (SELECT a.pos, t.event_type, max(a.x) AS m FROM (SELECT p.pos, e.event_type, e.x FROM (SELECT pos FROM ({BASE})) p LEFT JOIN (SELECT event_type, pos AS q, max(x) OVER (PARTITION BY event_type ORDER BY pos) AS x, lead(pos, 1, 9000000000) OVER (PARTITION BY event_type ORDER BY pos) AS nxt FROM ({BASE})) e ON e.q < p.pos AND e.nxt >= p.pos) a LEFT JOIN (SELECT DISTINCT event_type FROM events) t ON t.event_type = a.event_type GROUP BY 1, 2) GROUP BY pos")

@@ -235,3 +235,13 @@ def test_slack_rows_query_covers_every_arrival(spark):
     rows = sorted((r.pos, r.x) for r in workloads.delayed(spark, d).select("pos", "x").collect())
     got = {r.pos: r.bound for r in workloads.QUERIES["closer_f5_slack_rows_whole"](spark, d).collect()}
     assert len(rows) > 2000 and [got[p] for p, _ in rows] == heap_bounds([x for _, x in rows], 20)
+
+
+def test_all_sources_waits_for_every_type(spark):
+    from extentflow import workloads
+
+    ev = spark.createDataFrame([(i, 10 * i, f"s{i % 70:02d}") for i in range(75)], "pos long, x long, event_type string")
+    types = workloads._types(ev)
+    assert len(types) == 70
+    got = {r.pos: r.bound for r in closers.all_sources(ev, "event_type", types).collect()}
+    assert [got[i] for i in (0, 69, 70, 71, 74)] == [None, None, 0, 10, 40]
