@@ -79,16 +79,15 @@ ORACLES: dict[str, str] = {
     "op9_line_dedup": linededup.ORACLE_SQL,
     "op10_exact_topk": """
         WITH v AS (
-            SELECT DISTINCT ON (vec_id) vec_id, list_transform(embedding, lambda x: CAST(floor(64 * CAST(x AS DOUBLE)) AS BIGINT)) AS e
+            SELECT row_number() OVER () AS nr, vec_id, list_transform(embedding, lambda x: CAST(floor(64 * CAST(x AS DOUBLE)) AS BIGINT)) AS e
             FROM embeddings
-            WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(embedding) > 0
-              AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+            WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
         ), s AS (
-            SELECT q.vec_id AS query_id, c.vec_id AS vec_id,
+            SELECT q.nr, q.vec_id AS query_id, c.vec_id AS vec_id,
                    CAST(list_inner_product(CAST(q.e AS DOUBLE[]), CAST(c.e AS DOUBLE[])) AS BIGINT) AS score
-            FROM v q JOIN v c ON q.vec_id <> c.vec_id WHERE q.vec_id % 20 = 0
+            FROM v q JOIN v c ON q.nr <> c.nr WHERE q.vec_id % 20 = 0
         ), r AS (
-            SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rn, vec_id, score FROM s
+            SELECT query_id, row_number() OVER (PARTITION BY nr ORDER BY score DESC, vec_id) AS rn, vec_id, score FROM s
         )
         SELECT query_id, CAST(rn AS INTEGER) AS rank, vec_id, score FROM r WHERE rn <= 20
     """,
