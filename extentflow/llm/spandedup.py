@@ -167,8 +167,24 @@ def union_of(ranges: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
+def whole_characters(raw: bytes, spans: list[tuple[int, int]]) -> str:
+    """The text outside the spans; of a character that a span's end cuts through nothing is left."""
+    kept, at = [], 0
+    for lo, hi in spans:
+        while lo < len(raw) and raw[lo] & 0xC0 == 0x80:
+            lo -= 1
+        while hi < len(raw) and raw[hi] & 0xC0 == 0x80:
+            hi += 1
+        kept.append(raw[at:lo])
+        at = hi
+    kept.append(raw[at:])
+    return b"".join(kept).decode()
+
+
 def dedup_spans(docs: DataFrame, span: int = SPAN, crowd: int = CROWD, with_bytes: bool = False) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) for every row; ``with_bytes`` adds ``kept``, the bytes that are left.
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256, text) for every row; ``with_bytes`` adds ``kept``, the bytes that are left.
+
+    ``text`` is what is left as characters: a character of which a removed span covers some bytes only is left out as a whole.
 
     Texts are UTF-8 bytes, a null text is empty; matches don't cross texts. Every byte in a string of ``span`` bytes that also starts anywhere else,
     in the same text or another, is removed, judged on the input; ``span`` must be between 256 and 512. Rows with equal texts are each other's
@@ -177,7 +193,7 @@ def dedup_spans(docs: DataFrame, span: int = SPAN, crowd: int = CROWD, with_byte
     if not 256 <= span <= 512:
         raise ValueError("span must be between 256 and 512 bytes")
     ranges = covered(docs.select("doc_id", "text"), span, crowd).groupBy(*TEXT).agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
-    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"
+    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, text string, kept binary"
 
     def run(batches):
         for b in batches:
@@ -191,8 +207,8 @@ def dedup_spans(docs: DataFrame, span: int = SPAN, crowd: int = CROWD, with_byte
                     at = hi
                 kept.append(raw[at:])
                 left = b"".join(kept)
-                rows.append((doc, len(raw), len(raw) - len(left), len(spans), hashlib.sha256(left).hexdigest(), left if with_bytes else None))
-            types = [pa.int64()] * 4 + [pa.string(), pa.binary()]
+                rows.append((doc, len(raw), len(raw) - len(left), len(spans), hashlib.sha256(left).hexdigest(), whole_characters(raw, spans), left if with_bytes else None))
+            types = [pa.int64()] * 4 + [pa.string(), pa.string(), pa.binary()]
             yield _columns(schema, *(pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)))
 
     joined = docs.select(*_identity(), F.col("doc_id").cast("long"), "text").join(ranges, TEXT, "left").select("doc_id", "text", "ranges")
@@ -214,9 +230,15 @@ ORACLE_SQL = f"""
     ), kept AS (
         SELECT doc_id, coalesce(lag(hi) OVER (PARTITION BY doc_id ORDER BY lo), 0) AS a, lo AS b FROM gone
         UNION ALL SELECT d.doc_id, coalesce(max(hi), 0), any_value(n) FROM d LEFT JOIN gone ON d.doc_id = gone.doc_id GROUP BY d.doc_id
+    ), edges AS (
+        SELECT kept.doc_id, h, a, b, a + length(regexp_extract(substr(h, 2 * a + 1, 6), '^([89AB].)*')) // 2 AS c,
+               CASE WHEN substr(h, 2 * b + 1, 1) IN ('8', '9', 'A', 'B') THEN b - 1 - length(regexp_extract(substr(h, 2 * b - 5, 6), '([89AB].)*$')) // 2 ELSE b END AS e
+        FROM kept JOIN d ON kept.doc_id = d.doc_id
     ), texts AS (
-        SELECT kept.doc_id, sha256(unhex(string_agg(substr(h, 2 * a + 1, 2 * (b - a)), '' ORDER BY a))) AS kept_sha256 FROM kept JOIN d ON kept.doc_id = d.doc_id GROUP BY kept.doc_id
+        SELECT doc_id, sha256(unhex(string_agg(substr(h, 2 * a + 1, 2 * (b - a)), '' ORDER BY a))) AS kept_sha256,
+               decode(unhex(string_agg(substr(h, 2 * c + 1, 2 * greatest(e - c, 0)), '' ORDER BY a))) AS text
+        FROM edges GROUP BY doc_id
     )
-    SELECT d.doc_id, CAST(any_value(n) AS BIGINT) AS n_bytes, CAST(coalesce(sum(hi - lo), 0) AS BIGINT) AS n_removed, CAST(count(lo) AS BIGINT) AS n_spans, any_value(kept_sha256) AS kept_sha256
+    SELECT d.doc_id, CAST(any_value(n) AS BIGINT) AS n_bytes, CAST(coalesce(sum(hi - lo), 0) AS BIGINT) AS n_removed, CAST(count(lo) AS BIGINT) AS n_spans, any_value(kept_sha256) AS kept_sha256, any_value(text) AS text
     FROM d LEFT JOIN gone ON d.doc_id = gone.doc_id JOIN texts ON texts.doc_id = d.doc_id GROUP BY d.doc_id
 """
