@@ -1,11 +1,14 @@
 """Quality rules with risk-controlled cutoffs, in SQL functions only.
 
-Fixed base rules reject texts that are too short or repeat themselves. Further rules each compare one measure with a cutoff that is
-chosen on labelled documents: for each rule and stratum (language), the strictest cutoff of a grid for which the chance of
-rejecting a good document is shown to be at most ``risk`` in all. The evidence is exact: with n good holdout documents of which x are
-rejected, a cutoff passes if P(Binomial(n, risk per rule) <= x) is at most its share of ``miss``. Shares are divided by the number
-of rules, strata and cutoffs tested (Bonferroni), so that with probability 1 - miss every chosen cutoff keeps its promise, and
-a union over the rules keeps a stratum's false rejection within ``risk``. A stratum without enough labels gets no cutoff and
+Fixed base rules reject texts that are too short or repeat themselves. Further rules each compare one measure with a cutoff; how strict the cutoffs may
+be is chosen on labelled documents, for each stratum (language), so that the chance of rejecting a good document is at most ``risk`` by all rules
+together. ``STEPS`` is a fixed sequence of policies: the laxest cutoff of each rule, one rule after the other, then the next
+stricter ones. Each policy rejects all that the one before rejects. The evidence is exact: with n good holdout documents of which a
+policy rejects x, it passes if P(Binomial(n, risk) <= x) is at most the stratum's share of ``miss``.
+
+The tests are corrected twice. Policies are tested in their fixed order and the first that fails ends the stratum's sequence, so each may have
+the stratum's whole share: a policy wrongly passed needs the first wrong one in order to be passed. The shares of the strata are ``miss`` divided by their number
+(Bonferroni). With probability 1 - miss every stratum keeps its promise. A stratum without enough labels passes no policy and
 loses no document.
 """
 
@@ -26,6 +29,8 @@ RULES = {
     "repeat_words_share": [0.01, 0.02, 0.05, 0.1, 0.15],
     "mean_word_chars": [8.0, 9.0, 10.0, 12.0, 16.0],
 }
+#: (rule, cutoff) in the order in which they come into force, from 1.
+STEPS = [(r, float(grid[-k])) for k in range(1, 1 + max(map(len, RULES.values()))) for r, grid in RULES.items() if k <= len(grid)]
 
 
 def words_of(text: Column) -> Column:
@@ -89,22 +94,26 @@ def binomial_tail(x: Column, n: Column, p: float) -> Column:
     return F.when(x >= n * p, F.lit(1.0)).otherwise(F.aggregate(terms, start, step, lambda acc: acc["sum"]))
 
 
-def cutoffs(features: DataFrame, labels: DataFrame, risk: float = RISK, miss: float = MISS) -> DataFrame:
-    """(stratum, one column per rule): the strictest cutoff that the labelled good documents allow, or null.
+def first_step() -> Column:
+    """The first of ``STEPS`` that rejects a row of measures; one behind the last if none does."""
+    hits = [F.when(F.expr(MEASURES[r]) > c, F.lit(k)) for k, (r, c) in enumerate(STEPS, 1)]
+    return F.least(*hits, F.lit(len(STEPS) + 1))  # least() passes over nulls
+
+
+def passed_steps(features: DataFrame, labels: DataFrame, risk: float = RISK, miss: float = MISS) -> DataFrame:
+    """(stratum, passed): how many of ``STEPS`` the labelled good documents of each stratum allow.
 
     A document is good if all its labels (quality) are 1; ids without a label or with a null id teach nothing. Documents that
     fail the base rules are no evidence, since cutoffs never decide about them.
     """
     good = labels.where("doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("q")).where("q = 1").select("doc_id")
-    shown = features.where(f"NOT ({BASE_FAILED})").join(good, "doc_id", "left_semi")
-    over = [F.count(F.when(F.expr(MEASURES[r]) > c, 1)).alias(f"{r}_{k}") for r, grid in RULES.items() for k, c in enumerate(grid)]
-    counted = shown.groupBy("stratum").agg(F.count("*").alias("n"), *over)
-    tests = F.array(*[F.struct(F.lit(r).alias("rule"), F.lit(float(c)).alias("cutoff"), F.col(f"{r}_{k}").alias("x")) for r, grid in RULES.items() for k, c in enumerate(grid)])
+    shown = features.where(f"NOT ({BASE_FAILED})").join(good, "doc_id", "left_semi").withColumn("first", first_step())
+    rejected = [F.struct(F.lit(k).alias("step"), F.count(F.when(F.col("first") <= k, 1)).alias("x")) for k in range(1, len(STEPS) + 1)]
+    counted = shown.groupBy("stratum").agg(F.count("*").alias("n"), F.array(*rejected).alias("tests"))
     strata = counted.agg(F.count("*").alias("strata"))  # one row
-    rows = counted.select("stratum", "n", F.explode(tests).alias("t")).select("stratum", "n", "t.*").join(F.broadcast(strata))
-    share = F.lit(miss) / (F.lit(sum(map(len, RULES.values()))) * F.col("strata"))
-    passed = rows.where(binomial_tail(F.col("x"), F.col("n"), risk / len(RULES)) <= share)
-    return passed.groupBy("stratum").agg(*[F.min(F.when(F.col("rule") == r, F.col("cutoff"))).alias(f"max_{r}") for r in RULES])
+    rows = counted.select("stratum", "n", F.explode("tests").alias("t")).select("stratum", "n", "t.*").join(F.broadcast(strata))
+    failed = F.min(F.when(binomial_tail(F.col("x"), F.col("n"), risk) > F.lit(miss) / F.col("strata"), F.col("step")))
+    return rows.groupBy("stratum").agg((F.coalesce(failed, F.lit(len(STEPS) + 1)) - 1).alias("passed"))
 
 
 def judge(docs: DataFrame, labels: DataFrame, risk: float = RISK, miss: float = MISS) -> DataFrame:
@@ -114,20 +123,16 @@ def judge(docs: DataFrame, labels: DataFrame, risk: float = RISK, miss: float =
     table gives none; empty labels leave the base rules alone. Columns other than doc_id, text and lang are ignored.
     """
     features = scratch(measures(docs), "measures")
-    limits = scratch(cutoffs(features, labels, risk, miss), "cutoffs").withColumnRenamed("stratum", "_stratum")
+    limits = scratch(passed_steps(features, labels, risk, miss), "cutoffs").withColumnRenamed("stratum", "_stratum")
     joined = features.join(limits, F.col("stratum").eqNullSafe(F.col("_stratum")), "left")
     failed = F.expr(BASE_FAILED)
-    over = F.lit(False)
-    for r, formula in MEASURES.items():
-        over = over | F.coalesce(F.expr(formula) > F.col(f"max_{r}"), F.lit(False))
+    over = first_step() <= F.coalesce("passed", F.lit(0))
     return joined.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), (~failed & ~over).alias("kept"))
 
 
 def oracle_sql() -> str:
-    tests = ", ".join(f"('{r}', {float(c)!r}::DOUBLE)" for r, grid in RULES.items() for c in grid)
-    p, total = RISK / len(RULES), sum(map(len, RULES.values()))
-    measure = " ".join(f"WHEN '{r}' THEN {f.replace('greatest(', 'greatest(1.0 * ')}" for r, f in MEASURES.items())
-    over = " OR ".join(f"coalesce({f.replace('greatest(', 'greatest(1.0 * ')} > (SELECT cutoff FROM chosen c WHERE c.rule = '{r}' AND c.stratum IS NOT DISTINCT FROM f.stratum), false)" for r, f in MEASURES.items())
+    over = {k: f"{MEASURES[r].replace('greatest(', 'greatest(1.0 * ')} > {c!r}::DOUBLE" for k, (r, c) in enumerate(STEPS, 1)}
+    first = f"least({', '.join(f'CASE WHEN {test} THEN {k} END' for k, test in over.items())}, {len(STEPS) + 1})"
     return rf"""
     WITH w AS (
         SELECT doc_id, lang AS stratum, coalesce(text, '') AS t, list_filter(regexp_split_to_array(coalesce(text, ''), '[ \t\n\v\f\r]+'), lambda x: x <> '') AS words,
@@ -144,17 +149,19 @@ def oracle_sql() -> str:
                CAST(length(regexp_replace(t, '[^#*$%&|<>]+', '', 'g')) AS BIGINT) AS n_symbols,
                CAST(len(lines) - len(list_distinct(lines)) AS BIGINT) AS n_dup_lines, CAST(coalesce(c.n, 0) AS BIGINT) AS n_repeat_words, len(lines) AS n_lines
         FROM w LEFT JOIN covered c ON w.doc_id = c.doc_id
+    ), m AS (
+        SELECT *, {first} AS step FROM f
     ), good AS (
         SELECT doc_id FROM labels WHERE doc_id IS NOT NULL GROUP BY doc_id HAVING min(quality) = 1
     ), shown AS (
-        SELECT * FROM f WHERE NOT ({BASE_FAILED}) AND doc_id IN (SELECT doc_id FROM good)
-    ), tests(rule, cutoff) AS (VALUES {tests}), counted AS (
-        SELECT stratum, rule, cutoff, count(*) AS n, count(*) FILTER (WHERE CASE rule {measure} END > cutoff) AS x FROM shown, tests GROUP BY ALL
-    ), chosen AS (
-        SELECT stratum, rule, min(cutoff) AS cutoff FROM counted
-        WHERE x < n * {p!r} AND (SELECT sum(exp(lgamma(n + 1) - lgamma(j + 1) - lgamma(n - j + 1) + j * ln({p!r}) + (n - j) * ln(1 - {p!r}))) FROM (SELECT unnest(generate_series(0, x)) AS j))
-              <= {MISS!r} / ({total} * (SELECT count(DISTINCT coalesce(stratum, '')) FROM shown))
-        GROUP BY stratum, rule
+        SELECT * FROM m WHERE NOT ({BASE_FAILED}) AND doc_id IN (SELECT doc_id FROM good)
+    ), counted AS (
+        SELECT stratum, k, count(*) AS n, count(*) FILTER (WHERE step <= k) AS x FROM shown, (SELECT unnest(generate_series(1, {len(STEPS)})) AS k) GROUP BY ALL
+    ), tails AS (
+        SELECT *, CASE WHEN x >= n * {RISK!r} THEN 1.0 ELSE (SELECT sum(exp(lgamma(n + 1) - lgamma(j + 1) - lgamma(n - j + 1) + j * ln({RISK!r}) + (n - j) * ln(1 - {RISK!r}))) FROM (SELECT unnest(generate_series(0, x)) AS j)) END AS tail FROM counted
+    ), limits AS (
+        SELECT stratum, coalesce(min(k) FILTER (WHERE tail > {MISS!r} / (SELECT count(DISTINCT coalesce(stratum, '')) FROM shown)), {len(STEPS) + 1}) - 1 AS passed FROM tails GROUP BY stratum
     )
-    SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, ({BASE_FAILED}) AS base_failed, NOT ({BASE_FAILED}) AND NOT ({over}) AS kept FROM f
+    SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, ({BASE_FAILED}) AS base_failed,
+           NOT ({BASE_FAILED}) AND step > coalesce((SELECT passed FROM limits l WHERE l.stratum IS NOT DISTINCT FROM m.stratum), 0) AS kept FROM m
     """
