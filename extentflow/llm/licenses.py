@@ -3,7 +3,9 @@
 A text's canonical form drops lines that begin with a copyright mark, is in lower case, has single spaces for all that is neither
 letter nor digit, and one spelling for words with several. Its SHA-256 digest is looked up, by a hash join, among those of known
 licences: the digest of the whole text, and the digests of its single lines for the short notices that stand in for a licence. All
-steps are SQL functions and joins; nothing is compared pairwise.
+steps are SQL functions and joins; nothing is compared pairwise. The canonical form is computed once for each row. While the known side is
+small (``MOST_INLINE``, checked), its digests travel with the plan, a line is looked up where it stands, and only whole-text digests meet in a join; a larger one is
+joined line by line.
 """
 
 from __future__ import annotations
@@ -11,6 +13,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import scratch
+
 # Pairs of equivalent spellings after folding, the second is kept.
 SPELLINGS = [
     ("licence", "license"), ("sub license", "sublicense"), ("non commercial", "noncommercial"), ("isation", "ization"),
@@ -42,6 +46,23 @@ _APACHE_HEADER = """Licensed under the Apache License, Version 2.0 (the "License
 http://www.apache.org/licenses/LICENSE-2.0
 Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License."""
 
+# SHA-256 digests of the canonical forms of whole licence files as published by their stewards.
+KNOWN_FILES = [
+    ("Apache-2.0", "ebc600199db9838b4fc2d5288a12598c2702142177a89b3443f5cc87b137d94b"),
+    ("CC0-1.0", "96bdc7f63190fb4bd1ae584b890300ed7517d858b34c945642a3b9b2f1612a5f"),
+    ("GFDL-1.2", "19d29a7c800a0d85704b63b4c09d5cd01dd9a287c61e238f4717d8a9e75d214f"),
+    ("GFDL-1.3", "e70f40f3a50995855f972521fe4eaa4af360a4597e5914977b6093cce5243480"),
+    ("GPL-1.0", "ecffd792bbe30a8f068c26179a7995c53247219322c9fdd6010c935476aec4fd"),
+    ("GPL-2.0", "ceb13cdc7143ca5f58fb64136b9b542b00470d4db4dbcee1328c6250bf845b08"),
+    ("GPL-3.0", "baa8c61cc079d9c70231aa29a72e8c512fc4474cf75133d41bc9aacb7768b6eb"),
+    ("LGPL-2.0", "bb476e23f93731f9ea53e5e7b83c7b6a59108767834823d05ca20e6446de79bf"),
+    ("LGPL-2.1", "a85084b195866fe5aa81ee399a54444581dffa68e7bb2559e143718f6e2693bb"),
+    ("LGPL-3.0", "aae2b222477171fb64e298e7965e768a9a6f85320646b266c94399ac029d42be"),
+    ("MPL-1.1", "f77c59051c0127d677dcce7ba0d4733294974749a7b4155250912498d92767d6"),
+    ("MPL-2.0", "9e79a7d513376f6fa1500e4df4f6276c6e7e61c5c3e28dcdb1acee24033acc56"),
+]
+MOST_INLINE = 1024
+
 # (licence, text). Public standard wordings; a deployment adds its own rows in the same form.
 KNOWN = [
     ("MIT", "MIT License\n" + _MIT), ("MIT", "The MIT License\n" + _MIT), ("MIT", _MIT),
@@ -78,25 +99,43 @@ def digest(canonical: Column) -> Column:
 
 def known_licenses(spark: SparkSession, extra: list[tuple[str, str]] = ()) -> DataFrame:
     """(digest, license): the first licence in the alphabet of each known digest."""
-    rows = spark.createDataFrame([*KNOWN, *extra], "license string, text string")
-    return rows.select(digest(whole(canonical_lines(F.col("text")))).alias("digest"), "license").where("digest is not null").groupBy("digest").agg(F.min("license").alias("license"))
+    texts = spark.createDataFrame([*KNOWN, *extra], "license string, text string")
+    rows = texts.select(digest(whole(canonical_lines(F.col("text")))).alias("digest"), "license").where("digest is not null")
+    files = spark.createDataFrame(KNOWN_FILES, "license string, digest string").select("digest", "license")
+    return rows.union(files).groupBy("digest").agg(F.min("license").alias("license"))
+
 
+def _inline_notices(lines: Column, known: list) -> Column:
+    """Licences of the lines whose digest is among ``known`` (a bounded list)."""
+    if not known:
+        return F.array().cast("array<string>")
+    found = F.array_intersect(F.transform(lines, lambda x: digest(F.trim(x))), F.array(*[F.lit(r.digest) for r in known]))
+    names = F.create_map(*[x for r in known for x in (F.lit(r.digest), F.lit(r.license))])
+    return F.sort_array(F.array_distinct(F.transform(found, lambda d: F.element_at(names, d))))
 
-def scan(docs: DataFrame, known: DataFrame) -> DataFrame:
+
+def scan(docs: DataFrame, known: DataFrame, most_inline: int = MOST_INLINE) -> DataFrame:
     """(doc_id, digest, license, notices) for every row.
 
     license: of the whole text, or null. notices: the licences of its lines, sorted, without repeats; empty if none. A null or
     wordless text has a null digest and matches nothing. Repeated rows repeat; an empty table gives none. Other columns are ignored.
     """
-    canon = docs.select("doc_id", canonical_lines(F.col("text")).alias("_canon"))
-    texts = canon.select("doc_id", digest(whole(F.col("_canon"))).alias("digest"), "_canon")
-    lines = texts.select("doc_id", "digest", F.explode(F.split("_canon", "\n")).alias("_line"))
-    named = known.select(F.col("digest").alias("_line_digest"), F.col("license").alias("_notice"))
-    # Only lines that are a known notice pass this join; a document that comes twice gets its notices once.
-    found = lines.select("doc_id", "digest", digest(F.trim("_line")).alias("_line_digest")).join(named, "_line_digest").groupBy("doc_id", "digest").agg(F.sort_array(F.collect_set("_notice")).alias("notices"))
-    rows = texts.drop("_canon").join(known, "digest", "left")
-    same = rows.doc_id.eqNullSafe(found.doc_id) & rows.digest.eqNullSafe(found.digest)
-    return rows.join(found, same, "left").select(rows.doc_id, rows.digest, "license", F.coalesce("notices", F.array().cast("array<string>")).alias("notices"))
+    known = scratch(known, "known")  # a written table has a size, by which the join below is a broadcast only where it is small
+    canon = docs.select("doc_id", canonical_lines(F.col("text")).alias("canon"))
+    few = known.limit(most_inline + 1).collect()
+    if len(few) <= most_inline:
+        rows = canon.select("doc_id", digest(whole(F.col("canon"))).alias("digest"), _inline_notices(F.split("canon", "\n"), few).alias("notices"))
+    else:
+        rows = _joined_notices(scratch(canon.withColumn("row", F.monotonically_increasing_id()), "canon"), known)
+    return rows.join(known, "digest", "left").select("doc_id", "digest", "license", "notices")
+
+
+def _joined_notices(canon: DataFrame, known: DataFrame) -> DataFrame:
+    """The same by a join of every line with the known digests; only lines that are a known notice go on."""
+    lines = canon.select("row", F.explode(F.split("canon", "\n")).alias("line")).select("row", digest(F.trim("line")).alias("digest"))
+    found = lines.join(known, "digest").groupBy("row").agg(F.sort_array(F.collect_set("license")).alias("notices"))
+    rows = canon.select("row", "doc_id", digest(whole(F.col("canon"))).alias("digest")).join(found, "row", "left")
+    return rows.select("doc_id", "digest", F.coalesce("notices", F.array().cast("array<string>")).alias("notices"))
 
 
 def _sql_canonical(text: str) -> str:
@@ -112,9 +151,13 @@ def _sql_whole(canonical: str) -> str:
 
 def oracle_sql() -> str:
     rows = ", ".join(f"('{name}', '{text.replace(chr(39), chr(39) * 2)}')" for name, text in KNOWN)
+    files = ", ".join(f"('{name}', '{digest}')" for name, digest in KNOWN_FILES)
     return f"""
     WITH known AS (
-        SELECT sha256({_sql_whole(_sql_canonical("text"))}) AS digest, min(license) AS license FROM (VALUES {rows}) AS k(license, text) GROUP BY 1
+        SELECT digest, min(license) AS license FROM (
+            SELECT sha256({_sql_whole(_sql_canonical("text"))}) AS digest, license FROM (VALUES {rows}) AS k(license, text)
+            UNION ALL SELECT digest, license FROM (VALUES {files}) AS f(license, digest)
+        ) GROUP BY 1
     ), canon AS (
         SELECT doc_id, {_sql_canonical("text")} AS c FROM documents
     ), texts AS (
