@@ -13,10 +13,10 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-DIM, CLUSTERS, SAMPLE, MOST_LANGUAGES, STEPS = 4096, 4, 2400, 256, 12
+DIM, CLUSTERS, SAMPLE, LEAST_ROWS, STEPS = 4096, 4, 2400, 8, 12
 UNKNOWN = "und"
 _LETTERS = bytes(c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 _SHIFT = np.uint32(32 - DIM.bit_length() + 1)
@@ -76,19 +76,21 @@ def spherical_kmeans(x: np.ndarray, k: int, steps: int = STEPS) -> np.ndarray:
 
 
 def fit(labelled: DataFrame, clusters: int = CLUSTERS, sample: int = SAMPLE) -> CentroidModel:
-    """Learn from rows (doc_id, text, lang); rows with a null text or lang teach nothing.
+    """Learn from rows (doc_id, text, lang); rows with a null text or lang teach nothing, and repeats of id and text teach once.
 
-    At most ``MOST_LANGUAGES`` languages, the most frequent ones, are learned; each gets an equal share of ``sample`` rows,
-    chosen by a hash of id and text.
+    Every language is learned, from ``max(LEAST_ROWS, sample / languages)`` rows of the smallest hash of id and text, or all it has: at most
+    ``sample`` rows, or ``LEAST_ROWS`` for each language where there are many.
     """
-    rows = labelled.select("doc_id", "text", "lang").where("text is not null and lang is not null")
-    sizes = rows.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MOST_LANGUAGES).collect()
+    rows = labelled.select("text", "lang", F.xxhash64("doc_id", "text").alias("h")).where("text is not null and lang is not null")
+    sizes = rows.groupBy("lang").agg(F.approx_count_distinct("h").alias("n")).orderBy("lang").collect()
     if not sizes:
         return CentroidModel((), np.zeros((0, DIM), np.float32), np.ones(DIM), np.zeros(0))
-    each = max(1, sample // len(sizes))
-    share = labelled.sparkSession.createDataFrame([(r.lang, min(1.0, 1.2 * each / r.n)) for r in sizes], "lang string, share double")
-    draw = F.pmod(F.xxhash64("doc_id", "text"), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    chosen = rows.join(F.broadcast(share), "lang").where(draw < F.col("share")).limit(2 * sample)
+    each = max(LEAST_ROWS, sample // len(sizes))
+    # A first draw of about twice the rows wanted leaves few to sort; where chance leaves too few, that language just has fewer.
+    share = labelled.sparkSession.createDataFrame([(r.lang, min(1.0, 2.0 * each / max(r.n, 1))) for r in sizes], "lang string, share double")
+    draw = F.pmod(F.col("h"), F.lit(1 << 30)) / F.lit(float(1 << 30))
+    drawn = rows.join(share, "lang").where(draw < F.col("share")).groupBy("lang", "h").agg(F.min("text").alias("text"))
+    chosen = drawn.withColumn("nth", F.row_number().over(Window.partitionBy("lang").orderBy(F.pmod(F.col("h"), F.lit(1 << 30)), "h"))).where(F.col("nth") <= each)
 
     def run(batches):
         for b in batches:
