@@ -55,25 +55,27 @@ def mix(docs: DataFrame, by: str = "source", weights: dict[str, float] | None =
     """``docs`` with each row repeated by its count, plus ``copy`` (from 1), in globally shuffled order.
 
     A null id draws like the empty string; rows that repeat an id draw the same count each; null and empty texts count no
-    characters but draw like others of their source. An empty table gives none. Columns named copy are replaced.
+    characters but draw like others of their source. An empty table gives none. Other columns pass, whatever their names; one named copy is replaced.
     """
     table = rates(docs, by, weights, exponent, budget)
     parts = F.greatest(F.lit(1), F.ceil(F.col("rate") / SPLIT)).cast("int")
-    table = table.select("key", parts.alias("_parts"), (F.col("rate") / parts).alias("_part")).select(F.col("key").alias("_key"), "_parts", poisson_table(F.col("_part")).alias("_cdf"))
+    table = table.select("key", parts.alias("parts"), (F.col("rate") / parts).alias("part")).select("key", "parts", poisson_table(F.col("part")).alias("cdf"))
     table = scratch(table, "rates")  # a written table has a size, by which the join below is a broadcast only where it is small
-    plain = docs.drop("copy")
+    columns = [c for c in docs.columns if c != "copy"]
+    nested = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row"), F.col(by).cast("string").alias("own"), F.col("doc_id").alias("id"))
     # Equal to null-safe equality, but a hash join: how the small side gets there is for its measured size to decide.
-    joined = plain.join(table, F.col(by).cast("string").eqNullSafe(F.col("_key")))
+    joined = nested.join(table, F.col("own").eqNullSafe(F.col("key")))
     drawn = F.aggregate(
-        F.sequence(F.lit(1), F.col("_parts")),
+        F.sequence(F.lit(1), F.col("parts")),
         F.lit(0),
-        lambda acc, i: acc + F.size(F.filter(F.col("_cdf"), lambda c: c <= uniform(F.col("doc_id"), seed, i))),
+        lambda acc, i: acc + F.size(F.filter(F.col("cdf"), lambda c: c <= uniform(F.col("id"), seed, i))),
     )
-    one = F.size(F.filter(F.col("_cdf"), lambda c: c <= F.col("_u")))
-    counted = joined.withColumn("_u", uniform(F.col("doc_id"), seed, F.lit(1))).withColumn("_n", F.when(F.col("_parts") == 1, one).otherwise(drawn)).where("_n > 0")
-    copies = counted.select(*plain.columns, F.explode(F.sequence(F.lit(1), F.col("_n"))).alias("copy"))
-    order = F.xxhash64(F.lit(seed), "doc_id", "copy")
-    return copies.repartition(order).sortWithinPartitions(order, "copy")
+    one = F.size(F.filter(F.col("cdf"), lambda c: c <= F.col("u")))
+    counted = joined.withColumn("u", uniform(F.col("id"), seed, F.lit(1))).withColumn("n", F.when(F.col("parts") == 1, one).otherwise(drawn)).where("n > 0")
+    copies = counted.select("row", "id", F.explode(F.sequence(F.lit(1), F.col("n"))).alias("nth"))
+    order = F.xxhash64(F.lit(seed), "id", "nth")
+    dealt = copies.repartition(order).sortWithinPartitions(order, "nth")
+    return dealt.select(*[F.col(f"row.`{c}`").alias(c) for c in columns], F.col("nth").alias("copy"))
 
 
 ORACLE_SQL = """
