@@ -97,11 +97,11 @@ def fit_ordinal(x: np.ndarray, grade: np.ndarray, ridge: float = 1e-3, rounds: i
 
 
 def fit(docs: DataFrame, labels: DataFrame, grade: str = "toxic", max_train: int = MAX_TRAIN, max_features: int = MAX_FEATURES) -> OrdinalModel:
-    """Fit on labelled rows (doc_id and an integer grade >= 0; null ids or grades are left out, repeats of an id too).
+    """Fit on labelled rows (doc_id and an integer grade >= 0; null ids or grades are left out, an id with several grades has the greatest).
 
     Without rows of two grades the model knows nothing and gives severity 0.
     """
-    chosen = labels.select(F.col("doc_id").cast("long"), F.col(grade).cast("int").alias("grade")).where("doc_id is not null and grade >= 0").dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_train)
+    chosen = labels.select(F.col("doc_id").cast("long"), F.col(grade).cast("int").alias("grade")).where("doc_id is not null and grade >= 0").groupBy("doc_id").agg(F.max("grade").alias("grade")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_train)
 
     def words(batches):
         for b in batches:
