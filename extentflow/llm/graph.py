@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import scratch
+from .common import discard, scratch
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -40,4 +40,6 @@ def components(edges: DataFrame) -> DataFrame:
                 at.select(F.col("b"), F.col("b")).distinct()
             )
         mark = seen
-        at = scratch(_small_star(_large_star(at).where("a <> b")).distinct(), "stars")
+        following = scratch(_small_star(_large_star(at).where("a <> b")).distinct(), "stars")
+        discard(at)
+        at = following

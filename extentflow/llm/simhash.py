@@ -21,6 +21,7 @@ from pyspark.sql import functions as F
 
 from .common import scratch
 from .graph import components
+from .similar import kept_rows
 
 BITS = 64
 CHUNK = 1 << 15
@@ -45,14 +46,14 @@ def fingerprint(text: str | None, width: int = 3, seed: int = 42) -> int:
 
 
 def fingerprints(docs: DataFrame, width: int = 3, seed: int = 42) -> DataFrame:
-    """(doc_id, fp): fp is the fingerprint as a signed long. One row for each input row, nulls and copies included."""
+    """(doc_id, th, fp): th is a hash of the text, fp the fingerprint as a signed long. One row for each input row, nulls and copies included."""
 
     def sign(batches):
         for batch in batches:
-            fps = [fingerprint(t, width, seed) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.array(fps, np.uint64).view(np.int64))], ["doc_id", "fp"])
+            fps = [fingerprint(t, width, seed) for t in batch.column(2).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(np.array(fps, np.uint64).view(np.int64))], ["doc_id", "th", "fp"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(sign, "doc_id long, fp long")
+    return docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("th"), "text").mapInArrow(sign, "doc_id long, th long, fp long")
 
 
 def _signed(x: int) -> int:
@@ -105,20 +106,25 @@ def links(distinct_fps: DataFrame, max_distance: int = 2, blocks: int = 5, crowd
     return pairs.union(stars).distinct()
 
 
-def near_duplicates(docs: DataFrame, width: int = 3, seed: int = 42, max_distance: int = 2, blocks: int = 5, crowd: int = 32) -> DataFrame:
+def _labelled(docs: DataFrame, width: int = 3, seed: int = 42, max_distance: int = 2, blocks: int = 5, crowd: int = 32) -> DataFrame:
+    """(doc_id, th, fp, first): first is the smallest (doc_id, th) reachable through links."""
+    fps = scratch(fingerprints(docs, width, seed), "fps")
+    distinct = fps.groupBy("fp").agg(F.min(F.when(F.col("doc_id").isNotNull(), F.struct("doc_id", "th"))).alias("least"))
+    roots = components(links(distinct.select("fp"), max_distance, blocks, crowd))
+    named = distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
+    heads = named.groupBy("root").agg(F.min("least").alias("first"))
+    return fps.join(named.join(heads, "root").select("fp", "first"), "fp")
+
+
+def near_duplicates(docs: DataFrame, **parameters) -> DataFrame:
     """(doc_id, fp, component_id) for every row of ``docs`` (columns doc_id, text; others are ignored).
 
     component_id is the smallest doc_id reachable through links, the row's own included. Null and blank texts have
-    fingerprint zero and link as any other. Repeated rows each get a row. A null doc_id keeps its row and never names a
-    component unless all of it is null. An empty table gives an empty result.
+    fingerprint zero and link as any other. Repeated rows each get a row, and so do rows of one id and other texts. A null doc_id keeps its row and
+    never names a component unless all of it is null. An empty table gives an empty result. Parameters: ``width`` (words of a shingle), ``seed``,
+    ``max_distance``, ``blocks`` and ``crowd`` as for ``links``.
     """
-    fps = scratch(fingerprints(docs, width, seed), "fps")
-    distinct = fps.groupBy("fp").agg(F.min("doc_id").alias("least"))
-    roots = components(links(distinct.select("fp"), max_distance, blocks, crowd))
-    named = distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    heads = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    labels = named.join(heads, "root").select("fp", "component_id")
-    return fps.join(labels, "fp").select("doc_id", "fp", "component_id")
+    return _labelled(docs, **parameters).select("doc_id", "fp", F.col("first.doc_id").alias("component_id"))
 
 
 def hex_fingerprint(fp: Column) -> Column:
@@ -126,10 +132,10 @@ def hex_fingerprint(fp: Column) -> Column:
 
 
 def keep_one(docs: DataFrame, **parameters) -> DataFrame:
-    """``docs`` with one row of each component of ``near_duplicates``: that of the smallest doc_id (any one of its repeats).
+    """``docs`` with one row of each component of ``near_duplicates``: that of the smallest doc_id, and of the smallest text hash where
+    several texts have that id. Of rows equal in id and text any one stays.
 
-    Columns are those of ``docs``. Rows with a null doc_id are kept, since nothing names them.
+    Columns are those of ``docs``, whatever their names. Rows with a null doc_id are kept, since nothing names them.
     """
-    heads = near_duplicates(docs, **parameters).select(F.col("component_id").alias("doc_id")).where("doc_id is not null").distinct()
-    named = docs.join(heads, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
-    return named.union(docs.where("doc_id is null"))
+    heads = _labelled(docs.select("doc_id", "text"), **parameters).select("first.doc_id", "first.th").where("doc_id is not null").distinct()
+    return kept_rows(docs, heads)

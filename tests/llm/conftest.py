@@ -3,7 +3,7 @@ from pyspark.sql import types as T
 
 SCHEMA = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("lang", T.StringType()), T.StructField("source", T.StringType()), T.StructField("n_chars", T.LongType())])
 #: Columns with names that operators might use for themselves.
-CLASHING = ["words", "rank", "n", "key", "fp", "component_id", "severity", "digest", "row", "at", "copy", "score"]
+CLASHING = ["words", "rank", "n", "key", "fp", "component_id", "severity", "digest", "row", "at", "copy", "score", "_u", "_n", "_key", "_parts", "_cdf", "cdf", "parts", "u", "own", "id", "nth", "th", "first", "root", "head", "node", "canon", "step", "passed", "stratum"]
 
 
 @pytest.fixture(scope="session")

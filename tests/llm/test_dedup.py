@@ -7,7 +7,7 @@ from collections import Counter
 import pytest
 import xxhash
 
-from extentflow.llm import anchors, graph, linededup, simhash, simhash_wide, spandedup, suffixes
+from extentflow.llm import anchors, graph, linededup, simhash, similar, spandedup, suffixes
 
 
 def slow_fingerprint(text):
@@ -66,6 +66,21 @@ def test_links_give_all_components(spark, crowd, distance):
     assert got == want
 
 
+def test_whole_characters():
+    raw = "aéb日c".encode()
+    assert spandedup.whole_characters(raw, [(2, 3)]) == "ab日c" and spandedup.whole_characters(raw, [(1, 2)]) == "ab日c"
+    assert spandedup.whole_characters(raw, [(5, 6)]) == "aébc" and spandedup.whole_characters(raw, [(0, len(raw))]) == ""
+    assert spandedup.whole_characters(raw, []) == "aéb日c" and spandedup.whole_characters(raw, [(2, 5)]) == "ac"
+
+
+@pytest.mark.parametrize("keep", [simhash.keep_one, similar.keep_one_similar])
+def test_rows_of_one_id_and_other_texts_are_told_apart(docs, keep):
+    long = [" ".join(f"{k}w{i}" for i in range(40)) for k in "abc"]
+    rows = [(1, long[0]), (1, long[1]), (1, long[1]), (2, long[0]), (3, long[2]), (2, long[1])]
+    got = sorted((r.doc_id, r.text) for r in keep(docs(rows, extra=True)).collect())
+    assert got == [(1, long[0]), (1, long[1]), (3, long[2])]
+
+
 def test_components_of_long_paths(spark):
     rng = random.Random(1)
     ids = rng.sample(range(10_000), 400)
@@ -85,7 +100,7 @@ def test_near_duplicates_of_odd_rows(docs, odd):
     assert simhash.near_duplicates(docs([])).count() == 0
 
 
-def test_wide_simhash_finds_similar_texts_only(docs, odd):
+def test_similar_texts_only(docs, odd):
     rng = random.Random(8)
     vocabulary = [f"w{i}" for i in range(5000)]
     rows, family = [], {}
@@ -97,7 +112,7 @@ def test_wide_simhash_finds_similar_texts_only(docs, odd):
                 words[rng.randrange(len(words))] = rng.choice(vocabulary)
             family[len(rows)] = g
             rows.append((len(rows), " ".join(words)))
-    got = {r.doc_id: r.component_id for r in simhash_wide.similar_components(docs(rows)).collect()}
+    got = {r.doc_id: r.component_id for r in similar.similar_components(docs(rows)).collect()}
     shingles = {i: {tuple(t.split()[k : k + 5]) for k in range(len(t.split()) - 4)} for i, t in rows}
     for i in got:
         for j in got:
@@ -107,8 +122,8 @@ def test_wide_simhash_finds_similar_texts_only(docs, odd):
                     assert got[i] != got[j]
                 elif same >= 0.85:
                     assert got[i] == got[j]
-    assert sorted(r.doc_id or 0 for r in simhash_wide.keep_one_similar(docs(odd, extra=True)).collect()) == [0, 1, 4, 5, 7, 8]
-    assert simhash_wide.keep_one_similar(docs([])).count() == 0
+    assert sorted(r.doc_id or 0 for r in similar.keep_one_similar(docs(odd, extra=True)).collect()) == [0, 1, 4, 5, 7, 8]
+    assert similar.keep_one_similar(docs([])).count() == 0
 
 
 def jaccard_components(rows, similarity=0.8):
@@ -140,13 +155,13 @@ def test_near_duplicates_in_a_template_crowd(docs):
             rows.append((len(rows), " ".join(near)))
     root, close = jaccard_components(rows)
     assert len(close) >= 40 and len(set(root.values())) > 300
-    for part in (simhash_wide.PART, 20_000):  # one part for each crowded key, and several
-        assert {r.doc_id: r.component_id for r in simhash_wide.similar_components(docs(rows), part=part).collect()} == root
+    for part in (similar.PART, 20_000):  # one part for each crowded key, and several
+        assert {r.doc_id: r.component_id for r in similar.similar_components(docs(rows), part=part).collect()} == root
 
 
 def test_near_duplicates_just_above_and_below_the_bound(docs):
     """Pairs at 0.80 to 0.81 are linked and pairs at 0.79 to 0.80 are not: no distance cut, no chance."""
-    assert simhash_wide.miss(0.8) < 1e-9
+    assert similar.miss(0.8) < 1e-9
     rows = []
     for g in range(150):
         base = [f"g{g}w{i}" for i in range(204)]  # 200 shingles
@@ -156,7 +171,7 @@ def test_near_duplicates_just_above_and_below_the_bound(docs):
     near = {g: [r for r in rows[3 * g : 3 * g + 3]] for g in range(150)}
     for pair, linked in (((0, 1), True), ((0, 2), False)):
         some = [near[g][k] for g in near for k in pair]
-        got = {r.doc_id: r.component_id for r in simhash_wide.similar_components(docs(some)).collect()}
+        got = {r.doc_id: r.component_id for r in similar.similar_components(docs(some)).collect()}
         assert all((got[near[g][0][0]] == got[near[g][pair[1]][0]]) is linked for g in near)
 
 
@@ -206,6 +221,9 @@ def test_spans(docs, odd, crowd):
     make = lambda n: "".join(rng.choice("abcdeé ") for _ in range(n))
     passage, long = make(700), make(900)
     rows = [*odd, (20, make(300) + passage + make(50)), (21, passage[100:] + make(400)), (22, make(10) + passage), (23, long), (24, long), (25, "a" * 1500), (26, ("xyz" * 200)), (27, make(399)), (28, long[:450] + make(5) + long[450:]), (29, "\0" * 800)]
+    out = spandedup.dedup_spans(docs(rows, extra=True), crowd=crowd, with_bytes=True).collect()
+    for r in out:  # whole characters: what is left of the bytes, but for broken ones
+        assert r.text == r.kept.decode(errors="ignore") or abs(len(r.text.encode()) - len(r.kept)) <= 4 * r.n_spans
     got = sorted((r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in spandedup.dedup_spans(docs(rows, extra=True), crowd=crowd).collect())
     assert got == sorted(slow_spans([(r[1] or "").encode() for r in rows]))
     assert spandedup.dedup_spans(docs([])).count() == 0

@@ -19,6 +19,59 @@ def test_ordinal_fit_recovers_order():
     assert np.all(np.diff(t) > 0) and np.abs(got - w).max() < 0.6 and np.abs(t - [1, 3, 5]).max() < 0.6
 
 
+def slow_likelihood(w, t, x, grade, ridge):
+    """Mean negative log-likelihood plus ridge, one row and one grade at a time."""
+    from math import exp, log
+
+    total = 0.0
+    for row, g in zip(x.tolist(), grade.tolist(), strict=True):
+        score = sum(a * b for a, b in zip(row, w, strict=True))
+        above = [1.0, *(1 / (1 + exp(k - score)) for k in t), 0.0]
+        total -= log(above[g] - above[g + 1])
+    return total / len(grade) + ridge / 2 * sum(a * a for a in w)
+
+
+def test_ordinal_fit_is_at_the_minimum():
+    """No step of any weight or threshold lowers the likelihood: numerical gradients at the fit are about zero."""
+    rng = np.random.default_rng(7)
+    x = (rng.random((300, 5)) < 0.4).astype(float)
+    grade = ((x @ [2, 1, -1, 0.5, 0] + rng.logistic(size=300))[:, None] > np.array([0.0, 1.5, 3.0])).sum(axis=1)
+    w, t = toxicity.fit_ordinal(x, grade, ridge=1e-2, rounds=3000, rate=0.02)
+    at = slow_likelihood(w, t, x, grade, 1e-2)
+    for i in range(8):
+        for step in (-1e-2, 1e-2):
+            p = np.concatenate([w, t])
+            p[i] += step
+            assert slow_likelihood(p[:5], p[5:], x, grade, 1e-2) > at - 1e-6
+
+
+def test_toxicity_against_a_slow_version(spark, docs):
+    """Three grades: vocabulary by a full scan of the words, severity by summing probabilities; an id with two labels has the greater."""
+    from math import exp
+
+    rng = random.Random(3)
+    rows, grades = [], {}
+    for i in range(300):
+        g = rng.choice([0, 0, 0, 1, 2])
+        grades[i] = g
+        rows.append((i, " ".join(rng.choice(["calm", "plain", "word", "tree"]) for _ in range(12)) + (" rude" if g else "") + (" vile" if g == 2 else "")))
+    labels = spark.createDataFrame([*grades.items(), *((i, 0) for i in range(300))], "doc_id long, toxic int")
+    model = toxicity.fit(docs(rows), labels)
+    words = {w for _, t in rows for w in toxicity.features(t)}
+    n, mean = len(rows), sum(grades.values()) / len(rows)
+    var = sum((g - mean) ** 2 for g in grades.values()) / n
+    chosen = set()
+    for w in words:
+        have = [grades[i] for i, t in rows if w in toxicity.features(t)]
+        if len(have) >= toxicity.LEAST_COUNT and abs(sum(have) - len(have) * mean) / (len(have) * var) ** 0.5 >= toxicity.LEAST_Z:
+            chosen.add(w)
+    assert set(model.weights) == chosen and {"rude", "vile"} <= chosen and len(model.thresholds) == 2
+    for r in toxicity.score(docs(rows[:40]), model).collect():
+        z = sum(model.weights.get(f, 0.0) for f in toxicity.features(rows[r.doc_id][1]))
+        assert abs(r.severity - sum(1 / (1 + exp(t - z)) for t in model.thresholds)) < 1e-9
+    assert model.severity("calm") < 0.3 < 0.7 < model.severity("rude tree") < 1.4 < model.severity("rude vile")
+
+
 def test_toxicity_on_held_out_labels(spark):
     d = "/root/testdata/sf0.1"
     docs, labels = (spark.read.parquet(f"{d}/{t}.parquet") for t in ("documents", "labels"))
@@ -52,6 +105,65 @@ def test_language_on_held_out_rows(spark):
     assert all(0 <= r.score <= 1 for r in got)
 
 
+def slow_cosines(texts, labelled, clusters):
+    """TF-IDF of byte bigrams and trigrams, k-means and cosines with dictionaries and loops."""
+    from math import log, sqrt
+
+    def grams(t):
+        b = b" " + bytes(c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or c >= 128 else 32 for c in t.encode()) + b" "
+        out = {}
+        for i in range(len(b) - 1):
+            for code in [b[i] * 257 + b[i + 1]] + ([(b[i] * 257 + b[i + 1]) * 263 + b[i + 2] + (1 << 25)] if i + 2 < len(b) else []):
+                bucket = (code * 2654435761 % (1 << 32)) >> (32 - 12)
+                out[bucket] = out.get(bucket, 0) + 1
+        return out
+
+    def vector(tf):
+        v = {k: log(1 + n) * idf[k] for k, n in tf.items()}
+        norm = sqrt(sum(x * x for x in v.values()))
+        return {k: x / norm for k, x in v.items()}
+
+    dot = lambda a, b: sum(x * b.get(k, 0.0) for k, x in a.items())
+    counted = sorted(((lang, grams(t)) for t, lang in labelled), key=lambda p: (p[0], np.array([p[1].get(k, 0) for k in range(4096)], np.float32).tobytes()))
+    idf = {k: log((1 + len(counted)) / (1 + sum(k in tf for _, tf in counted))) + 1 for k in range(4096)}
+    centroids = []
+    for lang in sorted({x for x, _ in counted}):
+        own = [vector(tf) for x, tf in counted if x == lang]
+        c = [own[0]]
+        while len(c) < min(clusters, len(own)):
+            c.append(min(own, key=lambda v: max(dot(v, m) for m in c)))
+        for _ in range(language.STEPS):
+            near = [max(range(len(c)), key=lambda j: dot(v, c[j])) for v in own]
+            for j in range(len(c)):
+                mine = [v for v, k in zip(own, near, strict=True) if k == j]
+                if mine:
+                    total = {}
+                    for v in mine:
+                        for k, x in v.items():
+                            total[k] = total.get(k, 0.0) + x
+                    norm = sqrt(sum(x * x for x in total.values()))
+                    c[j] = {k: x / norm for k, x in total.items()}
+        centroids += [(lang, m) for m in c]
+    return [max(((dot(vector(grams(t)), m), lang) for lang, m in centroids)) for t in texts]
+
+
+def test_language_against_a_slow_version(spark, docs):
+    rows = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").where("length(text) between 200 and 600").orderBy("doc_id").limit(60).collect()
+    model = language.fit(docs([(r.doc_id, r.text, r.lang) for r in rows[:45] if r.lang]), clusters=2)
+    lang, score, _ = model.predict([r.text for r in rows[45:]])
+    for got, s, (want_score, want) in zip(lang, score, slow_cosines([r.text for r in rows[45:]], [(r.text, r.lang) for r in rows[:45] if r.lang], 2), strict=True):
+        assert got == want and abs(s - want_score) < 1e-4
+
+
+def test_every_language_is_learned(docs):
+    """300 languages, one of them with most rows, all repeats of a few: each is predicted."""
+    rows = [(i, f"{chr(97 + k % 26)}{chr(97 + k // 26)} " * 12 + f"q{chr(97 + k % 26)}z{chr(97 + k // 26)}x", f"l{k}") for i, k in enumerate([k for k in range(300) for _ in range(3)])]
+    rows += [(9999, "the cat and the dog", "en")] * 2000
+    model = language.fit(docs(rows))
+    assert set(model.languages) == {f"l{k}" for k in range(300)} | {"en"}
+    assert model.predict(["ca " * 12, "the dog and the cat"])[0] == ["l2", "en"]
+
+
 def test_language_of_odd_rows(docs, odd):
     df = docs([*odd, (30, "12 34 .."), *[(100 + i, "the cat and the dog " * 5, "en") for i in range(20)], *[(200 + i, "der hund und die katze " * 5, "de") for i in range(20)]], extra=True).drop("score")
     got = {r.doc_id: r for r in language.identify(df).collect()}
@@ -94,10 +206,42 @@ def test_quality_cutoffs_keep_their_promise(spark):
     rows = [(i, "en", 100, 400, 40 if rng.random() < 0.001 else 0, 0, 0, 10) for i in range(6000)]
     features = spark.createDataFrame(rows, "doc_id long, stratum string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, n_lines int")
     labels = features.selectExpr("doc_id", "1 AS quality")
-    got = quality.cutoffs(features, labels).collect()
-    assert len(got) == 1 and got[0].max_symbols_per_char == 0.01 and got[0].max_dup_lines_share == 0.05
-    few = quality.cutoffs(features.where("doc_id < 100"), labels).collect()
-    assert all(r.max_symbols_per_char is None for r in few)
+    got = quality.passed_steps(features, labels).collect()
+    assert [(r.stratum, r.passed) for r in got] == [("en", len(quality.STEPS))]
+    few = quality.passed_steps(features.where("doc_id < 100"), labels).collect()
+    assert [r.passed for r in few] == [0]
+
+
+def slow_passed(rows, good, risk, miss):
+    """Walks the policies one by one for each stratum, counting rejected good rows and summing binomial terms."""
+    from math import comb
+
+    strata = {r["stratum"] for r in rows if r["doc_id"] in good}
+    out = {}
+    for s in strata:
+        mine = [r for r in rows if r["stratum"] == s and r["doc_id"] in good]
+        out[s], limits = 0, {}
+        for rule, cutoff in quality.STEPS:
+            limits[rule] = cutoff
+            x = sum(any(r[k] > c for k, c in limits.items()) for r in mine)
+            n = len(mine)
+            if sum(comb(n, j) * risk**j * (1 - risk) ** (n - j) for j in range(x + 1)) > miss / len(strata):
+                break
+            out[s] += 1
+    return out
+
+
+def test_quality_policies_against_a_walk(spark, sf):
+    d = "/root/testdata/sf0.1"
+    docs, labels = (spark.read.parquet(f"{d}/{t}.parquet") for t in ("documents", "labels"))
+    features = quality.measures(docs).cache()
+    shown = features.where(f"NOT ({quality.BASE_FAILED})").selectExpr("doc_id", "stratum", *[f"{f} AS {r}" for r, f in quality.MEASURES.items()]).collect()
+    good = {r.doc_id for r in labels.where("quality = 1").collect()}
+    got = {r.stratum: r.passed for r in quality.passed_steps(features, labels).collect()}
+    assert got == slow_passed([r.asDict() for r in shown], good, quality.RISK, quality.MISS) and max(got.values()) > 4
+    judged = quality.judge(docs, labels).join(labels, "doc_id").collect()
+    lost = [r for r in judged if not r.base_failed and not r.kept]
+    assert len([r for r in lost if r.quality == 0]) > 100 and len([r for r in lost if r.quality == 1]) <= quality.RISK * len(good)
 
 
 def test_licenses(spark, docs, odd):
@@ -107,6 +251,24 @@ def test_licenses(spark, docs, odd):
     assert got[40].license == "MIT" and got[41].license is None and got[41].notices == ["MIT"] and got[42].license == "proprietary" and got[43].license is None
     assert got[1].digest is None and got[5].digest == got[6].digest and got[1].notices == []
     assert licenses.scan(docs([]), licenses.known_licenses(spark)).count() == 0
+    df, known = docs(rows, extra=True), licenses.known_licenses(spark)
+    inline, joined = licenses.scan(df, known), licenses.scan(df, known, most_inline=3)
+    assert inline.exceptAll(joined).count() == 0 and joined.exceptAll(inline).count() == 0
+
+
+def test_whole_licence_files(spark, docs):
+    """Files as they are on many systems; upper case and other white space change nothing, another word does."""
+    from pathlib import Path
+
+    folder = Path("/usr/share/common-licenses")
+    files = {"Apache-2.0": "Apache-2.0", "GPL-2.0": "GPL-2", "GPL-3.0": "GPL-3", "LGPL-2.1": "LGPL-2.1", "MPL-2.0": "MPL-2.0"}
+    texts = {k: (folder / f).read_text() for k, f in files.items() if (folder / f).exists()}
+    if not texts:
+        pytest.skip("no licence files here")
+    rows = [(i, t) for i, t in enumerate(texts.values())] + [(100 + i, t.upper().replace(" ", "  ")) for i, t in enumerate(texts.values())] + [(200 + i, t + " no") for i, t in enumerate(texts.values())]
+    got = {r.doc_id: r.license for r in licenses.scan(docs(rows), licenses.known_licenses(spark)).collect()}
+    for i, k in enumerate(texts):
+        assert (got[i], got[100 + i], got[200 + i]) == (k, k, None)
 
 
 def test_mixing(docs, odd, spark):
@@ -119,6 +281,8 @@ def test_mixing(docs, odd, spark):
     heavy = mixing.mix(docs([(1, "x" * 1000, "en", "a"), (2, "y", "en", "b")]), weights={"b": 1.0})
     assert abs(heavy.count() - 1001) < 200 and {r.doc_id for r in heavy.collect()} == {2}
     got = mixing.mix(docs(odd, extra=True))
+    plain = mixing.mix(docs(odd))
+    assert got.select(*plain.columns).exceptAll(plain).count() == 0 and got.count() == plain.count()
     assert got.columns[-1] == "copy" and mixing.mix(docs([])).count() == 0
     assert got.where("doc_id = 5").groupBy("copy").count().where("count <> 2").count() == 0
 
@@ -178,22 +342,63 @@ def test_cuts_are_optimal():
         assert cuts[-1] == filled[-1] and cost(cuts) == best[filled[-1]]
 
 
+def slow_top(q, c, own, ids, k):
+    return [sorted((-(x @ y), ids[j]) for j, y in enumerate(c) if own[i] != j)[:k] for i, x in enumerate(q)]
+
+
 @pytest.mark.parametrize("seed", range(3))
-def test_search_cell(seed):
+@pytest.mark.parametrize("ends", [[24], [8, 16, 24], [1, 2, 3, 24]])
+def test_search_cell(seed, ends):
     rng = np.random.default_rng(seed)
-    c = rng.integers(-9, 9, (300, 24)).astype(float)
+    c = rng.integers(-9, 9, (5000, 24)).astype(float)
     c[::7] *= 3
-    q = c[:40]
+    c[11::13] = c[11]  # ties
     basis = np.linalg.svd(c.T @ c)[0]
-    i, ids, scores = vectors.search_cell((np.arange(40), q), (np.arange(300), c), basis, np.full(40, -np.inf), 5)
-    for k in range(40):
-        want = sorted((-(q[k] @ c[j]), j) for j in range(300) if j != k)[:5]
-        assert sorted(zip(-scores[i == k], ids[i == k], strict=True)) == want
+    at, ids = np.arange(5000), rng.permutation(5000)
+    i, j, scores = vectors.search_cell((at[:40], c[:40]), (at, ids, c), basis, ends, np.full(40, -np.inf), 5)
+    for k, want in enumerate(slow_top(c[:40], c, at, ids, 5)):
+        assert sorted(zip(-scores[i == k], ids[j[i == k]], strict=True)) == want
+
+
+def test_stages_prune_more_and_more():
+    """Vectors with most of their length in few directions: a stage leaves no more pairs than the one before, and the first most of them out."""
+    rng = np.random.default_rng(5)
+    c = np.floor(64 * rng.normal(size=(8192, 64)) * np.exp(-np.arange(64) / 6))
+    basis, value, _ = np.linalg.svd(c.T @ c)
+    ends = [*(np.searchsorted(np.cumsum(value) / value.sum(), vectors.ENERGY) + 1).tolist(), 64]
+    trace = []
+    vectors.search_cell((np.arange(200), c[:200]), (np.arange(8192), np.arange(8192), c), basis, ends, np.full(200, -np.inf), 20, trace)
+    assert all(left == sorted(left, reverse=True) for left in trace)
+    assert trace[0][0] == 200 * vectors.SLICE and sum(t[0] for t in trace[1:]) < 0.5 * 200 * vectors.SLICE * 3 and len(trace) <= 4
+    assert all(t[-1] < 0.02 * 200 * vectors.SLICE for t in trace[1:])
 
 
 def test_search_odd_rows(spark):
-    rows = [(0, [0.5, 0.1]), (20, [0.5, 0.1]), (1, None), (2, [None, 0.2]), (3, [float("nan"), 1.0]), (4, []), (5, [1.0]), (6, [-0.5, 0.9]), (6, [-0.5, 0.9]), (None, [1.0, 1.0])]
+    """Nulls, repeats of an id with the same and with another vector, an id of null, an empty vector: against all pairs of rows."""
+    nan = float("nan")
+    rows = [(0, [0.5, 0.1]), (20, [0.5, 0.1]), (20, [0.5, 0.1]), (1, None), (2, [None, 0.2]), (3, [nan, 1.0]), (4, []), (5, [1.0]), (6, [-0.5, 0.9]), (6, [-0.5, 0.9]), (6, [0.7, 0.9]), (0, [2.0, 2.0]), (None, [1.0, 1.0])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumn("score", F.lit("x"))
-    got = vectors.top_k(df, F.col("vec_id") % 20 == 0, k=3, chunk=2, block=1).orderBy("query_id", "rank").collect()
-    assert [(r.query_id, r["rank"], r.vec_id) for r in got] == [(0, 1, 5), (0, 2, 20), (0, 3, 6), (20, 1, 5), (20, 2, 0), (20, 3, 6)]
+    ok = [(i, [int(np.floor(64 * np.float32(x).astype(float))) for x in v]) for i, v in rows if v is not None and all(x is not None and x == x for x in v)]
+    last = 1 << 63
+    want = []
+    for a, (qid, q) in enumerate(ok):
+        if qid is not None and qid % 20 == 0:
+            best = sorted((-sum(x * y for x, y in zip(q, v)), last if i is None else i) for b, (i, v) in enumerate(ok) if a != b)[:4]
+            want += [(qid, r, None if i == last else i, -s) for r, (s, i) in enumerate(best, 1)]
+    got = vectors.top_k(df, F.col("vec_id") % 20 == 0, k=4, least_chunk=2, block=1).select("query_id", "rank", "vec_id", "score").collect()
+    assert sorted(map(str, map(tuple, got))) == sorted(map(str, want))
     assert vectors.top_k(df.limit(0), F.col("vec_id") % 20 == 0).count() == 0
+
+
+def test_search_bands_carry_the_best(spark):
+    """Lengths that fall steeply: later bands are skipped, and nothing is lost."""
+    rng = np.random.default_rng(1)
+    c = rng.normal(size=(900, 8)) * np.exp(-np.arange(900) / 120)[:, None]
+    df = spark.createDataFrame([(int(i), [float(x) for x in v]) for i, v in enumerate(c)], "vec_id long, embedding array<double>")
+    got = {}
+    for r in vectors.top_k(df, F.col("vec_id") % 20 == 0, k=5, least_chunk=100, block=10).collect():
+        got.setdefault(r.query_id, []).append((r["rank"], -r.score, r.vec_id))
+    ints = np.floor(64 * c)
+    at = np.arange(900)
+    for q, want in zip(at[::20], slow_top(ints[::20], ints, at[::20], at, 5), strict=True):
+        assert [(s, i) for _, s, i in sorted(got[q])] == want
