@@ -8,7 +8,7 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 INVERTIBLE = {"count", "sum", "avg", "stddev_pop"}
-EXTREME = {"min", "max"}
+EXTREME = {"min", "max", "bool_and", "bool_or"}  # merged by least or greatest
 HOLISTIC = {"median"}
 
 
@@ -31,6 +31,10 @@ class Agg:
             return {f"{self.name}__n": ("sum", one), f"{self.name}__s": ("sum", c)}
         if self.kind == "stddev_pop":
             return {f"{self.name}__n": ("sum", one), f"{self.name}__s": ("sum", c), f"{self.name}__q": ("sum", c * c)}
+        if self.kind in ("bool_and", "bool_or"):
+            return {f"{self.name}__{self.kind}": ("min" if self.kind == "bool_and" else "max", c.cast("long"))}
+        if self.kind == "approx_distinct":
+            return {f"{self.name}__hll": ("hll", c)}
         raise ValueError(f"{self.kind} has no mergeable partial")
 
     def finish(self) -> Column:
@@ -40,7 +44,12 @@ class Agg:
         elif self.kind == "avg":
             out = F.when(n > 0, s / (n * F.lit(float(self.scale))))
         elif self.kind == "stddev_pop":
-            out = F.when(n > 0, F.sqrt((n * q - s * s).cast("double")) / (n * F.lit(float(self.scale))))
+            wide = lambda v: v.cast("decimal(38,0)")  # noqa: E731  products of sums leave the range of longs
+            out = F.when(n > 0, F.sqrt((wide(n) * wide(q) - wide(s) * wide(s)).cast("double")) / (n * F.lit(float(self.scale))))
+        elif self.kind in ("bool_and", "bool_or"):
+            out = F.col(f"{self.name}__{self.kind}") == 1
+        elif self.kind == "approx_distinct":
+            out = F.hll_sketch_estimate(f"{self.name}__hll")
         else:
             out = F.col(f"{self.name}__{self.kind}")
         return out.alias(self.name)
@@ -74,7 +83,21 @@ def median_(column: str, name: str) -> Agg:
     return Agg("median", column, name)
 
 
-_MERGE = {"sum": F.sum, "min": F.min, "max": F.max}
+def bool_and_(column: str, name: str) -> Agg:
+    return Agg("bool_and", column, name)
+
+
+def bool_or_(column: str, name: str) -> Agg:
+    return Agg("bool_or", column, name)
+
+
+def approx_distinct_(column: str, name: str) -> Agg:
+    """The number of different values, estimated from sketches of fixed size (for the rows and pane forms)."""
+    return Agg("approx_distinct", column, name)
+
+
+_MERGE = {"sum": F.sum, "min": F.min, "max": F.max, "hll": F.hll_union_agg}
+_START = {**_MERGE, "hll": F.hll_sketch_agg}
 
 
 def parts_of(aggs: list[Agg]) -> dict[str, tuple[str, Column]]:
@@ -83,7 +106,7 @@ def parts_of(aggs: list[Agg]) -> dict[str, tuple[str, Column]]:
 
 def start(aggs: list[Agg]) -> list[Column]:
     """Aggregate rows into partials."""
-    return [_MERGE[m](c).alias(n) for n, (m, c) in parts_of(aggs).items()]
+    return [_START[m](c).alias(n) for n, (m, c) in parts_of(aggs).items()]
 
 
 def merge(aggs: list[Agg]) -> list[Column]:

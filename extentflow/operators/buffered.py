@@ -27,10 +27,25 @@ def buffered_fold(df: DataFrame, spec: WindowSpec, aggs: list[A.Agg], keys: list
     return lists.select(*keys, "wid", *[one(n, m).alias(n) for n, (m, _) in parts.items()]).select(*keys, "wid", *A.finish(aggs))
 
 
-def reorder_buffer(df: DataFrame, places: int, x: str = "x", pos: str = "pos") -> DataFrame:
-    """``df`` with ``out_pos`` and ``dropped``: a heap of ``places`` rows sorts arrivals; a row smaller than one already passed on is dropped.
+def reorder_buffer(df: DataFrame, places: int, x: str = "x", pos: str = "pos", size: int = 4096) -> DataFrame:
+    """``df`` with ``out_pos``, ``dropped``, ``passed_before`` and ``passed``: a heap of ``places`` rows sorts arrivals; a row smaller than one already passed on is dropped.
 
-    A heap is sequential, so this baseline takes the stream in one task, as the operator it stands for does.
+    The heap always holds the greatest ``places`` rows so far, so what it has passed on ends with the next greatest, which slack in places gives in chunks
+    with carried heaps. Rows are passed on in order, so a row's place in the output is its number among those not dropped. ``out_pos`` is null for the others.
+    """
+    from ..functions.ids import div
+    from . import closers, scan
+
+    bounds = closers.slack_rows(df, places, x, pos, size).withColumnsRenamed({"bound": "passed_before", "upto": "passed"})
+    marked = bounds.withColumn("dropped", F.coalesce(F.col(x) < F.col("passed_before"), F.lit(False)))
+    numbered = scan.chunked_scan(marked, [x, pos], div(F.col(x), 1 << 36), {"_n": ("count", F.when(~F.col("dropped"), 1), "before")})
+    return numbered.withColumn("out_pos", F.when(~F.col("dropped"), F.col("_n"))).drop("_n")
+
+
+def reorder_heap(df: DataFrame, places: int, x: str = "x", pos: str = "pos") -> DataFrame:
+    """``df`` with ``out_pos`` and ``dropped`` as ``reorder_buffer`` gives them.
+
+    The literal, sequential form: the whole stream goes through one heap in one task. It is there to be compared with.
     """
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema) + ", out_pos long, dropped boolean"
 

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..functions.ids import div
 from . import scan
 
-CHUNK = 4096
+CHUNK, MOST_SOURCES = 4096, 1024
 
 
 def _chunk(pos: str, size: int = CHUNK) -> Column:
@@ -23,6 +23,11 @@ def ordered(df: DataFrame, x: str = "x", pos: str = "pos") -> DataFrame:
     return scan.running_bound(df, [pos], _chunk(pos), x)
 
 
+def around(df: DataFrame, x: str = "x", pos: str = "pos") -> DataFrame:
+    """``bound`` and ``upto``: the greatest x before and through each arrival, in one scan."""
+    return scan.chunked_scan(df, [pos], _chunk(pos), {"bound": ("max", x, "before"), "upto": ("max", x)})
+
+
 def slack_time(df: DataFrame, slack: int, x: str = "x", pos: str = "pos") -> DataFrame:
     """No row is later than ``slack`` behind the greatest x so far."""
     return ordered(df, x, pos).withColumn("bound", F.col("bound") - F.lit(slack))
@@ -61,7 +66,8 @@ def _top_before(tops: DataFrame, last: int, n: int) -> DataFrame:
 
 
 def slack_rows(df: DataFrame, n: int, x: str = "x", pos: str = "pos", size: int = CHUNK) -> DataFrame:
-    """No row is more than n places out of order: the (n+1)-th greatest x so far. Chunks of ``size`` places carry their n + 1 greatest values."""
+    """No row is more than n places out of order: ``bound`` is the (n+1)-th greatest x before the arrival, ``upto`` the same with it.
+    Chunks of ``size`` places carry their n + 1 greatest values."""
     import heapq
 
     import pandas as pd
@@ -70,19 +76,19 @@ def slack_rows(df: DataFrame, n: int, x: str = "x", pos: str = "pos", size: int
     keyed = df.withColumn("_chunk", _chunk(pos, size))
     top = keyed.select("_chunk", x).groupBy("_chunk").agg(F.slice(F.sort_array(F.collect_list(x), asc=False), 1, n + 1).alias("_top"))  # at most ``size`` values each
     joined = keyed.join(_top_before(top, (last or 0) // size, n), "_chunk")
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema) + ", bound long"
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema) + ", bound long, upto long"
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values(pos)
         heap = [int(v) for v in pdf["_carried"].iloc[0]]
         heapq.heapify(heap)
-        bounds = []
+        bounds = [heap[0] if len(heap) > n else None]
         for v in pdf[x].tolist():
-            bounds.append(heap[0] if len(heap) > n else None)
             heapq.heappush(heap, int(v))
             if len(heap) > n + 1:
                 heapq.heappop(heap)
-        return pdf.drop(columns=["_chunk", "_carried"]).assign(bound=pd.array(bounds, "Int64"))
+            bounds.append(heap[0] if len(heap) > n else None)
+        return pdf.drop(columns=["_chunk", "_carried"]).assign(bound=pd.array(bounds[:-1], "Int64"), upto=pd.array(bounds[1:], "Int64"))
 
     return joined.groupBy("_chunk").applyInPandas(run, schema)
 
@@ -94,7 +100,10 @@ def per_source(df: DataFrame, source: str, step: int, x: str = "x", pos: str = "
 
 
 def all_sources(df: DataFrame, source: str, sources: list, x: str = "x", pos: str = "pos") -> DataFrame:
-    """An extent is complete once every source has passed it: the least of the sources' greatest x; null until all were seen."""
+    """An extent is complete once every source has passed it: the least of the sources' greatest x; null until all were seen. One column is
+    scanned for each source, so at most ``MOST_SOURCES`` are taken."""
+    if len(sources) > MOST_SOURCES:
+        raise ValueError(f"{len(sources)} sources; merge some into one source of its own slack first")
     outs = {f"_b{i}": ("max", F.when(F.col(source) == s, F.col(x))) for i, s in enumerate(sources)}
     got = scan.chunked_scan(df, [pos], _chunk(pos), outs, frame="before")
     names = [F.col(n) for n in outs]
@@ -164,12 +173,11 @@ def cl_fold(messages: DataFrame, spec, aggs, source: str = "source") -> DataFram
 
     rows = messages.where("kind = 'row'").withColumn("wid", F.explode(F.sequence(ids.first_id(spec, F.col(spec.attr)), ids.last_id(spec, F.col(spec.attr)))))
     marks = messages.where("kind = 'closer'").select(F.col(source).alias("_s"), F.col("pos").alias("_p"), ids.closed_before(spec, F.col("bound")).alias("_closed"))
-    known = rows.select(F.col(source).alias("_k")).distinct().withColumn("_any", F.lit(1))
-    for_all = marks.where("_s is null").withColumn("_any", F.lit(1)).join(known, "_any").select(F.col("_k").alias("_s"), "_p", "_closed")  # closers by sources: what a wildcard stands for
+    known = F.concat(rows.agg(F.collect_set(source)).scalar(), F.array(F.lit(None).cast("string")))  # what a wildcard stands for: one array of the sources
+    for_all = marks.where("_s is null").select(F.explode(known).alias("_s"), "_p", "_closed")  # closers by sources
     own = marks.where("_s is not null").unionByName(for_all)
     c = div(F.col("_p"), CHUNK)
-    upto = scan.chunked_scan(own, ["_p"], c, {"_upto": ("max", "_closed")}, ["_s"])
-    fresh = scan.chunked_scan(upto, ["_p"], c, {"_before": ("max", "_closed")}, ["_s"], frame="before").withColumn("_before", F.coalesce("_before", F.lit(0).cast("long"))).where("_upto > _before")
+    fresh = scan.chunked_scan(own, ["_p"], c, {"_upto": ("max", "_closed"), "_before": ("max", "_closed", "before")}, ["_s"]).withColumn("_before", F.coalesce("_before", F.lit(0).cast("long"))).where("_upto > _before")
     emitted = fresh.select("_s", F.explode(F.sequence(F.col("_before"), F.col("_upto") - 1)).alias("_w"), F.col("_p").alias("emit_pos"))
     counted = rows.join(emitted, rows[source].eqNullSafe(emitted["_s"]) & (rows["wid"] == emitted["_w"])).where("pos < emit_pos")
     return counted.groupBy(source, "wid", "emit_pos").agg(*A.start(aggs)).select(source, "wid", *A.finish(aggs), "emit_pos")

@@ -24,7 +24,7 @@ from .scan import chunked_scan
 from .tagging import ranked, resolve_origin, tag
 
 ROWS_LIMIT = 64  # the rows form is refused by ``auto`` above so many copies
-CHUNK_IDS = 4096
+CHUNK_IDS, SPAN_IDS = 4096, 1 << 16
 
 
 def fold(df: DataFrame, spec: WindowSpec, aggs: list[A.Agg], keys: list[str] | None = None, strategy: str = "auto", emit_empty: bool = False) -> DataFrame:
@@ -59,17 +59,14 @@ def _rows(df, spec, aggs, keys):
 
 
 def _range(df, spec, aggs, keys):
-    """Each Arrow batch keeps one array of partials for each key over the ids it touches; a row updates a slice of it."""
+    """Rows update their ids' partials inside a batch, in stretches of ``SPAN_IDS`` ids: sums by differences, extremes by ranges of powers of two."""
     parts = A.parts_of(aggs)
     tagged = tag(df, spec, "range").select(*keys, F.col("wid.lo").alias("_lo"), F.col("wid.hi").alias("_hi"), *[c.cast("long").alias(n) for n, (_, c) in parts.items()])
     schema = tagged.drop("_lo", "_hi").schema.fields
     from pyspark.sql import types as T
 
     out_schema = T.StructType([*schema[: len(keys)], T.StructField("wid", T.LongType()), *schema[len(keys) :]])
-    kinds = [(n, m) for n, (m, _) in parts.items()]
-    start = {"sum": 0, "min": np.iinfo(np.int64).max, "max": np.iinfo(np.int64).min}
-    step = {"sum": np.add, "min": np.minimum, "max": np.maximum}
-    n_keys = len(keys)
+    kinds, n_keys = [m for m, _ in parts.values()], len(keys)
 
     def run(batches):
         for b in batches:
@@ -77,39 +74,61 @@ def _range(df, spec, aggs, keys):
             lo, hi = cols[n_keys].to_numpy(), cols[n_keys + 1].to_numpy()
             if not len(lo):
                 continue
-            if n_keys:
-                coded = [c.dictionary_encode(null_encoding="encode") for c in cols[:n_keys]]
-                code = np.zeros(len(lo), np.int64)
-                for c in coded:
-                    code = code * (len(c.dictionary) + 1) + c.indices.to_numpy()
-                _, first, group = np.unique(code, return_index=True, return_inverse=True)
-            else:
-                first, group = np.zeros(1, int), np.zeros(len(lo), int)
-            for g in range(len(first)):
-                rows = np.flatnonzero(group == g)
-                base, end = lo[rows].min(), hi[rows].max() + 1
-                touched = np.zeros(end - base + 1, np.int64)
-                np.add.at(touched, lo[rows] - base, 1)
-                np.add.at(touched, hi[rows] + 1 - base, -1)
-                live = np.flatnonzero(np.cumsum(touched)[:-1] > 0)
+            code = np.zeros(len(lo), np.int64)
+            for c in cols[:n_keys]:
+                coded = c.dictionary_encode(null_encoding="encode")
+                code = np.unique(code * (len(coded.dictionary) + 1) + coded.indices.to_numpy(), return_inverse=True)[1]
+            order = np.lexsort((lo, code))
+            stretch = lo[order] // SPAN_IDS
+            cuts = np.flatnonzero((np.diff(code[order]) != 0) | (np.diff(stretch) != 0)) + 1
+            values = [(~np.asarray(c.is_null()), c.fill_null(0).to_numpy()) for c in cols[n_keys + 2 :]]
+            for rows in np.split(order, cuts):
+                base = lo[rows[0]]
+                first, behind = lo[rows] - base, hi[rows] - base + 1
+                live = np.flatnonzero(covered(first, behind) > 0)
                 arrays = []
-                for i, (_, m) in enumerate(kinds):
-                    values = cols[n_keys + 2 + i]
-                    valid = ~np.asarray(values.is_null())
-                    v = values.fill_null(0).to_numpy()
-                    acc = np.full(end - base, start[m], np.int64)
-                    seen = np.zeros(end - base, bool)
-                    for r in rows[valid[rows]]:
-                        part = slice(lo[r] - base, hi[r] + 1 - base)
-                        step[m](acc[part], v[r], out=acc[part])
-                        seen[part] = True
-                    arrays.append(pa.array(acc[live], pa.int64(), mask=~seen[live]))
-                at = pa.array(np.full(len(live), first[g]))
+                for m, (valid, v) in zip(kinds, values, strict=True):
+                    ok = valid[rows]
+                    got = (ranged_sum if m == "sum" else ranged_extreme)(first[ok], behind[ok], v[rows][ok], int(behind.max()), m)
+                    seen = covered(first[ok], behind[ok], int(behind.max())) > 0
+                    arrays.append(pa.array(got[live], pa.int64(), mask=~seen[live]))
+                at = pa.array(np.full(len(live), rows[0]))
                 yield pa.RecordBatch.from_arrays([*[c.take(at) for c in cols[:n_keys]], pa.array(live + base), *arrays], names=out_schema.names)
 
     return tagged.mapInArrow(run, out_schema).groupBy(*keys, "wid").agg(*A.merge(aggs)).select(*keys, "wid", *A.finish(aggs))
 
 
+def covered(first: np.ndarray, behind: np.ndarray, size: int | None = None) -> np.ndarray:
+    """How many of the ranges first .. behind - 1 hold each of the places 0 .. size - 1."""
+    size = int(behind.max()) if size is None else size
+    marks = np.bincount(first, minlength=size + 1)[: size + 1] - np.bincount(behind, minlength=size + 1)[: size + 1]
+    return np.cumsum(marks)[:-1]
+
+
+def ranged_sum(first: np.ndarray, behind: np.ndarray, v: np.ndarray, size: int, _kind: str = "sum") -> np.ndarray:
+    marks = np.zeros(size + 1, np.int64)
+    np.add.at(marks, first, v)
+    np.subtract.at(marks, behind, v)
+    return np.cumsum(marks)[:-1]
+
+
+def ranged_extreme(first: np.ndarray, behind: np.ndarray, v: np.ndarray, size: int, kind: str) -> np.ndarray:
+    """The least or greatest value of the ranges that hold each place: a range is two overlapping ones of a power of two, which are halved down to places."""
+    step, none = (np.minimum, np.iinfo(np.int64).max) if kind == "min" else (np.maximum, np.iinfo(np.int64).min)
+    level = np.frexp((behind - first).astype(np.float64))[1] - 1  # floor of the logarithm
+    acc = np.full(size, none, np.int64)
+    for k in range(int(level.max(initial=0)), -1, -1):
+        half = 1 << k
+        if k < level.max(initial=0):  # ranges of twice the length, acc[i] for i .. i + 2 * half - 1, become two of this one
+            halved = acc.copy()
+            halved[half:] = step(halved[half:], acc[: size - half])
+            acc = halved
+        own = level == k
+        step.at(acc, first[own], v[own])
+        step.at(acc, behind[own] - half, v[own])
+    return acc
+
+
 def _delta(df, spec, aggs, keys):
     """Marks, a prefix sum over ids, and the step function written out up to the next mark."""
     if not all(a.kind in A.INVERTIBLE for a in aggs):

@@ -50,8 +50,33 @@ def all_policies(df: DataFrame, spec: WindowSpec, bound: str | Column = "bound",
 
 
 def fold_ranges(df: DataFrame, aggs: list[A.Agg], keys: list[str]) -> DataFrame:
-    """The fold of rows whose ids are lo..hi already."""
-    return df.withColumn("wid", F.explode(F.sequence("lo", "hi"))).groupBy(*keys, "wid").agg(*A.start(aggs)).select(*keys, "wid", *A.finish(aggs))
+    """The fold of rows whose ids are lo..hi already: rows of one range are aggregated before the range is written out."""
+    ranges = df.groupBy(*keys, "lo", "hi").agg(*A.start(aggs))
+    return ranges.withColumn("wid", F.explode(F.sequence("lo", "hi"))).groupBy(*keys, "wid").agg(*A.merge(aggs)).select(*keys, "wid", *A.finish(aggs))
+
+
+def fold_sweep(df: DataFrame, spec: WindowSpec, slacks: list[int], aggs: list[A.Agg], policies: tuple[str, ...] = POLICIES[1:], most: str = "bound") -> DataFrame:
+    """(slack, policy, wid, aggregates) for bounds ``slack`` behind ``most``, in one pass.
+
+    Rows are copied for each slack only, and aggregated by their ids, by the ids already closed and by whether they are behind the bound; policies and ids are
+    written out from these few groups.
+    """
+    x = F.col(spec.attr)
+    first, hi = ids.first_id(spec, x), ids.last_id(spec, x)
+    spread = df.withColumn("slack", F.explode(F.array(*[F.lit(s).cast("long") for s in slacks])))
+    b = F.col(most) - F.col("slack")
+    open_ = F.least(F.greatest(first, closed_id(spec, b)), hi + 1)  # the first of the row's ids still open
+    groups = spread.select("slack", first.alias("_first"), hi.alias("hi"), open_.alias("_open"), (b.isNull() | (x >= b)).alias("_kept"), *[c.alias(n) for n, (_, c) in A.parts_of(aggs).items()]).groupBy("slack", "_first", "hi", "_open", "_kept").agg(*A.merge(aggs))
+    lo = {"exact": F.col("_first"), "strict": F.when(F.col("_kept"), F.col("_first")), "consistent": F.when(F.col("_open") == F.col("_first"), F.col("_first")), "generous": F.col("_open")}
+    cases = groups.withColumn("_p", F.explode(F.array(*[F.struct(F.lit(p).alias("policy"), lo[p].alias("lo")) for p in policies]))).select("*", "_p.*").where("lo <= hi")
+    return cases.withColumn("wid", F.explode(F.sequence("lo", "hi"))).groupBy("slack", "policy", "wid").agg(*A.merge(aggs)).select("slack", "policy", "wid", *A.finish(aggs))
+
+
+def emit_sweep(df: DataFrame, spec: WindowSpec, slacks: list[int], pos: str = "pos", before: str = "bound", through: str = "upto") -> DataFrame:
+    """(slack, wid, emit_pos, emit_at) for bounds ``slack`` behind the greatest attribute before and through each arrival, which never fall: no scan is needed."""
+    spread = df.select(pos, "arrival", before, through, F.explode(F.array(*[F.lit(s).cast("long") for s in slacks])).alias("slack"))
+    grown = spread.select("slack", pos, "arrival", closed_id(spec, F.col(before) - F.col("slack")).alias("_before"), closed_id(spec, F.col(through) - F.col("slack")).alias("_upto")).where("_upto > _before")
+    return grown.select("slack", F.explode(F.sequence(F.col("_before"), F.col("_upto") - 1)).alias("wid"), F.col(pos).alias("emit_pos"), F.col("arrival").alias("emit_at"))
 
 
 def emit_times(df: DataFrame, spec: WindowSpec, keys: list[str] | None = None, pos: str = "pos", bound: str = "bound_after", chunk: int = 4096) -> DataFrame:
@@ -59,6 +84,6 @@ def emit_times(df: DataFrame, spec: WindowSpec, keys: list[str] | None = None, p
     keys = list(keys or [])
     marked = df.select(*keys, pos, "arrival", closed_id(spec, F.col(bound)).alias("_closed"))
     c = div(F.col(pos), chunk)
-    both = scan.chunked_scan(scan.chunked_scan(marked, [pos], c, {"_upto": ("max", "_closed")}, keys), [pos], c, {"_before": ("max", "_closed")}, keys, frame="before")
+    both = scan.chunked_scan(marked, [pos], c, {"_upto": ("max", "_closed"), "_before": ("max", "_closed", "before")}, keys)
     grown = both.withColumn("_before", F.coalesce("_before", F.lit(0).cast("long"))).where("_upto > _before")
     return grown.select(*keys, F.explode(F.sequence(F.col("_before"), F.col("_upto") - 1)).alias("wid"), F.col(pos).alias("emit_pos"), F.col("arrival").alias("emit_at"))

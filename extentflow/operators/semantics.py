@@ -14,7 +14,7 @@ from .tagging import ranked, tag
 def domain_of(df: DataFrame, spec: WindowSpec, chunk: Column | None = None) -> DataFrame:
     """The ids of the windows over ``df``: 0 to the last id that a row is in (sliding kinds), (id, partition) pairs, or attribute values.
 
-    ``chunk`` is an order-preserving chunk of the attribute, for ranks.
+    ``chunk`` is an order-preserving chunk of the attribute, for ranks; four ranges wide where none is given.
     """
     rows = df.where(F.col(spec.attr).isNotNull())
     if spec.kind == PER_ROW:
@@ -22,7 +22,7 @@ def domain_of(df: DataFrame, spec: WindowSpec, chunk: Column | None = None) -> D
     if spec.kind == EVERY_ROWS:
         return rows.where(F.pmod(F.col(spec.sattr), F.lit(spec.slide)) == 0).select(F.col(spec.attr).alias("wid")).distinct()
     if spec.kind == EVERY_RANKS:
-        numbered = scan.rank_rows(rows, spec.attr, chunk if chunk is not None else F.lit(0), "_r", spec.base)
+        numbered = scan.rank_rows(rows, spec.attr, chunk if chunk is not None else ids.div(F.col(spec.attr), max(spec.range_, 1) * 4), "_r", spec.base)
         return numbered.where(F.pmod("_r", F.lit(spec.slide)) == 0).select(F.col(spec.attr).alias("wid")).distinct()
     keys = [spec.pattr] if spec.kind == PARTITIONED else []
     x = F.col("_rank") if keys else F.col(spec.attr)

@@ -37,6 +37,7 @@ def faults(df: DataFrame) -> list[str]:
     """What a plan should not have at scale."""
     text = physical(df)
     found = [w for w in ("CartesianProduct", "BroadcastNestedLoopJoin") if w in text]
-    if re.search(r"Window \[.*\n.*Sort \[.*\n.*Exchange SinglePartition", text):
+    # A window in one partition is a fault unless it orders totals of totals (operators.scan), one row for each FAN chunks.
+    if any("_super#" not in order for order in re.findall(r"Window \[.*?\].*?(\[[^\[\]]*\])\s*\n.*Sort \[.*\n.*Exchange SinglePartition", text)):
         found.append("single-partition window")
     return found

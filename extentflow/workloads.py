@@ -18,6 +18,7 @@ from .operators import aggregates as A
 from .operators import buffered, cells, closers, disorder, measures, replay, scan, semantics, tagging
 from .operators.fold import fold
 from .sources import tables
+from .sources.written import scratch
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -131,6 +132,22 @@ def _(spark, d):
     return spark.createDataFrame([(s.kind, S.classify(s).value, s.driven) for s in specs], "kind string, class string, driven string")
 
 
+TEXTS = {
+    "q2": "SELECT event_type, count(*) AS n FROM traffic [RANGE 1000 rows SLIDE 10 rows WATTR pos] GROUP BY event_type",
+    "q3": "SELECT event_type, count(*) AS n FROM traffic [RANGE 5 hours RATTR x SLIDE 1 row SATTR pos]",
+    "q4": "SELECT event_type, count(*) AS n FROM traffic [RANGE 1000 rows SLIDE 10 rows WATTR pos PATTR event_type]",
+    "q5": "SELECT event_type, count(*) AS n FROM traffic [RANGE 5 hours RATTR x SLIDE 5 rows SATTR rank(x)]",
+}
+
+
+def text_sql(name: str) -> str:
+    counted = f"(SELECT event_type, x AS wid, count(*) OVER (ORDER BY x RANGE BETWEEN {5 * HOUR - 1} PRECEDING AND CURRENT ROW) AS n, rank() OVER (ORDER BY x) - 1 AS r FROM ({BASE}))"
+    return {
+        "q2": lambda: folded(BASE, 1000, 10, "count(*) AS n", "event_type", "pos"), "q3": lambda: f"SELECT event_type, wid, n FROM {counted}",
+        "q4": lambda: folded(numbered("event_type"), 1000, 10, "count(*) AS n", "event_type", "r"), "q5": lambda: f"SELECT event_type, wid, n FROM {counted} WHERE r % 5 = 0",
+    }[name]()
+
+
 @add("spec_a17_text", folded(BASE, 5 * HOUR, HOUR, EXTREMES_SQL, "user_id"))
 def _(spark, d):
     from .dialect import run_text
@@ -138,6 +155,19 @@ def _(spark, d):
     return run_text("SELECT user_id, max(c) AS max_c, min(c) AS min_c FROM traffic [RANGE 5 hours SLIDE 1 hour WATTR x] GROUP BY user_id", {"traffic": tables.events(spark, d)})
 
 
+def numbered(key: str, base: str = BASE, order: str = "pos") -> str:
+    return f"SELECT *, row_number() OVER (PARTITION BY {key} ORDER BY {order}) - 1 AS r FROM ({base})"
+
+
+for _name, _text in TEXTS.items():
+
+    @add(f"spec_a17_text_{_name}", text_sql(_name))
+    def _(spark, d, text=_text):
+        from .dialect import run_text
+
+        return run_text(text, {"traffic": tables.events(spark, d)})
+
+
 # ---------------------------------------------------------------- B: semantics
 
 GRID = [(5 * HOUR, HOUR), (5 * HOUR, 2 * HOUR), (HOUR, 5 * HOUR)]
@@ -173,9 +203,10 @@ def _(spark, d):
     return semantics.members_of(tables.events(spark, d), W1, 10).select("pos", "x")
 
 
-@add("ids_b6_members_row", f"SELECT id, x FROM ({ORDERS}) WHERE x > 770 AND x <= 800")
+@add("ids_b6_members_row", f"SELECT id, x FROM ({ORDERS}) WHERE x > (SELECT max(x) FROM ({ORDERS})) - 30")
 def _(spark, d):
-    return semantics.members_of(tables.orders(spark, d), S.per_row(30, "x"), 800).select("id", "x")
+    orders = tables.orders(spark, d)
+    return semantics.members_of(orders, S.per_row(30, "x"), orders.agg(F.max("x")).first()[0]).select("id", "x")
 
 
 @add("ids_b7_members_partition", f"SELECT pos FROM (SELECT pos, row_number() OVER (ORDER BY pos) - 1 AS r FROM ({BASE}) WHERE event_type = (SELECT min(event_type) FROM events)) WHERE r >= 20 AND r < 120")
@@ -238,10 +269,6 @@ def _(spark, d, how):
     return fold(tables.events(spark, d), S.sliding("1000 rows", "10 rows", "pos"), [A.count_("n")], ["event_type"], how)
 
 
-def numbered(key: str, base: str = BASE, order: str = "pos") -> str:
-    return f"SELECT *, row_number() OVER (PARTITION BY {key} ORDER BY {order}) - 1 AS r FROM ({base})"
-
-
 @add("fold_w4_partitioned_type", folded(numbered("event_type"), 1000, 10, COUNTS_SQL, "event_type", "r"))
 def _(spark, d):
     return fold(tables.events(spark, d), S.partitioned("1000 rows", "10 rows", "pos", "event_type"), COUNTS)
@@ -334,7 +361,8 @@ DELAYED = f"SELECT row_number() OVER (ORDER BY key, sent) - 1 AS pos, sent, user
 
 
 def delayed(spark, d) -> DataFrame:
-    return disorder.arrive(disorder.delay_bounded(tables.events(spark, d), 11_520_000))
+    """Arrivals late by up to 11,520 s, numbered once and written."""
+    return scratch(disorder.arrive(disorder.delay_bounded(tables.events(spark, d), 11_520_000)), "arrivals")
 
 
 @add("cell_w5_every_5_ranks", per_row_sql(f"SELECT *, rank() OVER (ORDER BY x) - 1 AS r FROM ({DELAYED})", 5 * HOUR, "count(*) OVER w AS n", where="r % 5 = 0"))
@@ -401,24 +429,74 @@ BLOCKED = f"SELECT row_number() OVER (ORDER BY key, sent) - 1 AS pos, sent, user
 
 
 def blocked(spark, d) -> DataFrame:
-    return disorder.arrive(disorder.shuffle_blocks(tables.events(spark, d), BLOCK))
+    """Arrivals in blocks, numbered once and written."""
+    return scratch(disorder.arrive(disorder.shuffle_blocks(tables.events(spark, d), BLOCK)), "arrivals")
 
 
 def with_bounds(base: str) -> str:
     return f"SELECT *, max(x) OVER (ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS most FROM ({base})"
 
 
-def sweep(arrivals: DataFrame, spec: S.WindowSpec, slacks: list[int], aggs, value: str) -> DataFrame:
-    """Accuracy of each policy at each slack: the bound is scanned once, slacks and policies are columns of one fold."""
-    bound = closers.ordered(arrivals)
-    spread = bound.withColumn("slack", F.explode(F.array(*[F.lit(s).cast("long") for s in slacks]))).withColumn("bound", F.col("bound") - F.col("slack"))
-    got = replay.fold_ranges(replay.all_policies(spread, spec, policies=("strict", "consistent", "generous")), aggs, ["slack", "policy"])
+POLICIES3 = ("strict", "consistent", "generous")
+
+
+def sweep(arrivals: DataFrame, spec: S.WindowSpec, slacks: list[int], aggs, value: str, policies=POLICIES3) -> DataFrame:
+    """Accuracy of each policy at each slack; ``arrivals`` have the greatest x before them as ``bound``."""
+    got = replay.fold_sweep(arrivals, spec, slacks, aggs, policies)
     exact = fold(arrivals, spec, aggs)
-    cases = F.explode(F.array(*[F.struct(F.lit(s).cast("long").alias("slack"), F.lit(p).alias("policy")) for s in slacks for p in ("strict", "consistent", "generous")]))
+    cases = F.explode(F.array(*[F.struct(F.lit(s).cast("long").alias("slack"), F.lit(p).alias("policy")) for s in slacks for p in policies]))
     truth = exact.withColumn("_c", cases).select("_c.slack", "_c.policy", "wid", value)
     return measures.accuracy(measures.compare(got, truth, value, ["slack", "policy"]), ["slack", "policy"])
 
 
+LAGS = [f"{v}_{m}" for v in "abc" for m in ("mean", "p50", "max")]
+ACCURACY = ["extents", "missing", "wrong", "zero_exact", "error_pct", "wrong_pct"]
+
+
+def beside(one: DataFrame, other: DataFrame) -> DataFrame:
+    """Two tables of one row each as one row, by a scalar subquery."""
+    return one.withColumn("_other", other.select(F.struct("*").alias("s")).scalar()).select(*one.columns, "_other.*")
+
+
+def curve(arrivals: DataFrame, spec: S.WindowSpec, slacks: list[int], aggs, value: str, block: int = 0) -> DataFrame:
+    """(closing, slack, policy, accuracy, emitted, latency): every slack under every policy, beside closers inserted by a source that has seen all
+    (*perfect*) and, with ``block``, closers that a source sends at the end of each block (*block_end*)."""
+    around = scratch(closers.around(arrivals), "around")
+    last = scratch(tagging.tag(around, spec, "rows").groupBy("wid").agg(F.max("pos").alias("last_pos"), F.max("arrival").alias("last_at")), "last")
+    lag = measures.latency(replay.emit_sweep(around, spec, slacks), last, spec, by=["slack"])
+    out = sweep(around, spec, slacks, aggs, value).join(lag, "slack", "left").select(F.lit("slack").alias("closing"), "slack", "policy", *ACCURACY, "emitted", *LAGS)
+    plain = around.drop("bound", "upto")
+    external = {"perfect": (closers.exact(plain), closers.after(plain, "exact"))} | ({"block_end": (closers.block_end(plain, block), closers.after(plain, "block", block=block))} if block else {})
+    for name, (bound, after) in external.items():
+        got = replay.fold_ranges(replay.apply(bound, spec, "consistent"), aggs, [])
+        right = measures.accuracy(measures.compare(got, fold(around, spec, aggs), value))
+        one = measures.latency(replay.emit_times(after, spec), last, spec)
+        out = out.union(beside(right, one).select(F.lit(name), F.lit(0).cast("long"), F.lit("consistent"), *ACCURACY, "emitted", *LAGS))
+    return out
+
+
+def curve_sql(base: str, r: int, s: int, slacks: list[int], value: str, block: int = 0) -> str:
+    lags = ", ".join(f"CAST(sum({v}) AS BIGINT) / CAST(count(*) AS DOUBLE) AS {v}_mean, quantile_cont(CAST({v} AS DOUBLE), 0.5) AS {v}_p50, max({v}) AS {v}_max" for v in "abc")
+    behind = f"emit_at - (wid + 1) * {s} AS a, emit_at - last_at AS b, emit_pos - last_pos AS c"
+    later = "min(x) OVER (ORDER BY pos ROWS BETWEEN 1 FOLLOWING AND UNBOUNDED FOLLOWING)"
+    kinds = [("perfect", "min(x) OVER (ORDER BY pos ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING)", later)] + ([("block_end", f"x // {block} * {block}", f"greatest(x // {block}, ({later}) // {block}) * {block}")] if block else [])
+    closed = lambda b: f"greatest(0, coalesce(({b}) // {s}, 0))"
+    external = "".join(f"""
+    UNION ALL SELECT '{k}', 0::BIGINT, 'consistent', n.*, l.* FROM (
+        SELECT count(*) AS extents, count(*) FILTER (WHERE got IS NULL) AS missing, count(*) FILTER (WHERE got IS DISTINCT FROM v) AS wrong, count(*) FILTER (WHERE v = 0) AS zero_exact,
+               coalesce(CAST(sum(CASE WHEN v = 0 THEN NULL WHEN got IS NULL THEN 1000000 ELSE CAST(round(abs(got - v) / abs(v) * 1000000) AS BIGINT) END) AS BIGINT), 0) / (greatest(count(*) FILTER (WHERE v <> 0), 1) * 10000.0::DOUBLE) AS error_pct,
+               count(*) FILTER (WHERE got IS DISTINCT FROM v) * 100 / CAST(count(*) AS DOUBLE) AS wrong_pct
+        FROM ({folded('SELECT * FROM a', r, s, value + ' AS v')}) e LEFT JOIN (SELECT wid, {value} AS got FROM (SELECT *, unnest(generate_series(x // {s}, (x + {r}) // {s} - 1)) AS wid FROM (SELECT *, {before} AS bound FROM a)) WHERE x // {s} >= {closed('bound')} GROUP BY wid) g USING (wid)) n,
+        (SELECT count(*) AS emitted, {lags} FROM (SELECT {behind} FROM (
+            SELECT unnest(generate_series(prev, now - 1)) AS wid, pos AS emit_pos, arrival AS emit_at FROM (SELECT pos, arrival, max(c) OVER (ORDER BY pos) AS now, coalesce(max(c) OVER (ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prev FROM (SELECT pos, arrival, {closed(after)} AS c FROM a)) WHERE now > prev) JOIN l USING (wid))) l""" for k, before, after in kinds)
+    return f"""WITH a AS MATERIALIZED ({base}), acc AS MATERIALIZED ({sweep_sql('SELECT * FROM a', r, s, slacks, value)}),
+    l AS MATERIALIZED (SELECT wid, max(pos) AS last_pos, max(arrival) AS last_at FROM {pairs('SELECT * FROM a', r, s)} GROUP BY wid),
+    z AS (SELECT pos, arrival, max(x) OVER (ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS mb, max(x) OVER (ORDER BY pos) AS mt FROM a),
+    lat AS (SELECT slack, count(*) AS emitted, {lags} FROM (SELECT slack, {behind} FROM (
+        SELECT slack, unnest(generate_series(lo, hi - 1)) AS wid, pos AS emit_pos, arrival AS emit_at FROM (SELECT slack, pos, arrival, {closed('mb - slack')} AS lo, {closed('mt - slack')} AS hi FROM z, (SELECT unnest({slacks}) AS slack)) WHERE hi > lo) JOIN l USING (wid)) GROUP BY slack)
+    SELECT 'slack' AS closing, acc.slack, policy, extents, missing, wrong, zero_exact, error_pct, wrong_pct, lat.* EXCLUDE (slack) FROM acc LEFT JOIN lat ON acc.slack = lat.slack{external}"""
+
+
 def sweep_sql(base: str, r: int, s: int, slacks: list[int], value: str) -> str:
     return f"""WITH b AS MATERIALIZED ({with_bounds(base)}), k AS (SELECT unnest({slacks}) AS slack),
     p AS (SELECT k.slack, x, c, most - k.slack AS bound, greatest(0, coalesce((most - k.slack) // {s}, 0)) AS closed, unnest(generate_series(x // {s}, (x + {r}) // {s} - 1)) AS wid FROM b, k),
@@ -438,17 +516,40 @@ AVG_SQL = "CAST(sum(c) AS BIGINT) / (count(*) * 100.0::DOUBLE)"
 
 @add("exp2_w9_accuracy", sweep_sql(DELAYED, R9, S9, SLACKS9, AVG_SQL))
 def _(spark, d):
-    return sweep(delayed(spark, d), S.sliding(R9, S9, "x"), SLACKS9, [A.avg_("c", "v", 100)], "v")
+    return sweep(closers.ordered(delayed(spark, d)), S.sliding(R9, S9, "x"), SLACKS9, [A.avg_("c", "v", 100)], "v")
 
 
 @add("exp2_w9_tumbling_accuracy", sweep_sql(DELAYED, R9, R9, SLACKS9, AVG_SQL))
 def _(spark, d):
-    return sweep(delayed(spark, d), S.sliding(R9, R9, "x"), SLACKS9, [A.avg_("c", "v", 100)], "v")
+    return sweep(closers.ordered(delayed(spark, d)), S.sliding(R9, R9, "x"), SLACKS9, [A.avg_("c", "v", 100)], "v")
 
 
 @add("exp3_w10_accuracy", sweep_sql(BLOCKED, R10, S10, SLACKS10, "count(*)"))
 def _(spark, d):
-    return sweep(blocked(spark, d), S.sliding(R10, S10, "x"), SLACKS10, [A.count_("v")], "v")
+    return sweep(closers.ordered(blocked(spark, d)), S.sliding(R10, S10, "x"), SLACKS10, [A.count_("v")], "v")
+
+
+@add("exp2_w9_curve", curve_sql(DELAYED, R9, S9, SLACKS9, AVG_SQL))
+def _(spark, d):
+    return curve(delayed(spark, d), S.sliding(R9, S9, "x"), SLACKS9, [A.avg_("c", "v", 100)], "v")
+
+
+CLOCKED = f"SELECT pos, sent, user_id, event_type, x, c, clock + {{}} AS arrival FROM (SELECT a.*, b.x AS clock FROM (SELECT *, row_number() OVER (PARTITION BY x // {BLOCK} ORDER BY pos) AS k, x // {BLOCK} AS blk FROM ({BLOCKED})) a JOIN (SELECT x, x // {BLOCK} AS blk, row_number() OVER (PARTITION BY x // {BLOCK} ORDER BY x, sent) AS k FROM ({BLOCKED})) b ON a.blk = b.blk AND a.k = b.k)"
+CLOCKS = {"flush": (None, BLOCKED), "kth": (0, CLOCKED.format(0)), "kth_plus_block": (BLOCK, CLOCKED.format(BLOCK))}
+
+
+def clocked(spark, d, plus: int | None) -> DataFrame:
+    """Block arrivals under a clock: the block's end, or the k-th time of the block for its k-th arrival, plus a constant."""
+    if plus is None:
+        return blocked(spark, d)
+    return scratch(disorder.arrive(disorder.block_clock(disorder.shuffle_blocks(tables.events(spark, d), BLOCK), BLOCK, plus)), "arrivals")
+
+
+for _clock, (_plus, _base) in CLOCKS.items():
+
+    @add(f"exp3_w10_curve_{_clock}", curve_sql(_base, R10, S10, SLACKS10, "count(*)", BLOCK))
+    def _(spark, d, plus=_plus):
+        return curve(clocked(spark, d, plus), S.sliding(R10, S10, "x"), SLACKS10, [A.count_("v")], "v", BLOCK)
 
 
 def policy_sql(base: str, r: int, s: int, slack: int, policy: str, aggs: str, keys: str = "") -> str:
@@ -495,7 +596,6 @@ for _name, _arrive, _base, _r, _s in (("w9", delayed, DELAYED, R9, S9), ("w10",
             return measures.latency(replay.emit_times(after, spec), last, spec)
 
 
-CLOCKED = f"SELECT pos, sent, user_id, event_type, x, c, clock + {{}} AS arrival FROM (SELECT a.*, b.x AS clock FROM (SELECT *, row_number() OVER (PARTITION BY x // {BLOCK} ORDER BY pos) AS k, x // {BLOCK} AS blk FROM ({BLOCKED})) a JOIN (SELECT x, x // {BLOCK} AS blk, row_number() OVER (PARTITION BY x // {BLOCK} ORDER BY x, sent) AS k FROM ({BLOCKED})) b ON a.blk = b.blk AND a.k = b.k)"
 for _clock, _plus in (("kth", 0), ("kth_plus_block", BLOCK)):
     for _slack in (None, 43_200 * SEC, 58_920 * SEC):
         _after = "min(x) OVER (ORDER BY pos ROWS BETWEEN 1 FOLLOWING AND UNBOUNDED FOLLOWING)" if _slack is None else f"max(x) OVER (ORDER BY pos) - {_slack}"
@@ -508,7 +608,7 @@ for _clock, _plus in (("kth", 0), ("kth_plus_block", BLOCK)):
         )
         def _(spark, d, plus=_plus, slack=_slack):
             spec = S.sliding(R10, S10, "x")
-            arrivals = disorder.arrive(disorder.block_clock(disorder.shuffle_blocks(tables.events(spark, d), BLOCK), BLOCK, plus))
+            arrivals = clocked(spark, d, plus)
             emits = replay.emit_times(closers.after(arrivals, "exact") if slack is None else closers.after(arrivals, "slack", slack), spec)
             return emits.agg(F.count("*").alias("emitted"), (F.sum(F.col("emit_at") - ids.extent_end(spec, F.col("wid"))) / F.count("*")).alias("a_mean"))
 
@@ -572,12 +672,14 @@ def _(spark, d):
     return closers.slack_time(delayed(spark, d), 4_608 * SEC).select("pos", "bound")
 
 
-@add("closer_f5_slack_rows", f"SELECT pos, CASE WHEN pos >= 21 THEN (list_reverse_sort(list(x) OVER (ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)))[21] END AS bound FROM (SELECT * FROM ({DELAYED}) WHERE pos < 2000)")
-def _(spark, d):
-    return closers.slack_rows(delayed(spark, d).where("pos < 2000").select("pos", "x"), 20).select("pos", "bound")
+def greatest_sql(base: str, most: int) -> str:
+    """(pos, before, tops): the greatest ``most`` values of x before and through each arrival, in falling order."""
+    return f"""(WITH RECURSIVE xs AS MATERIALIZED (SELECT list(x ORDER BY pos) AS v FROM ({base})), t AS (
+        SELECT 0::BIGINT AS pos, CAST([] AS BIGINT[]) AS before, [v[1]] AS tops FROM xs
+        UNION ALL SELECT pos + 1, tops, list_slice(list_reverse_sort(list_append(tops, v[pos + 2])), 1, {most}) FROM t, xs WHERE pos + 1 < len(v)) SELECT * FROM t)"""
 
 
-@add("closer_f5_slack_rows_whole", None)  # every arrival; the SQL above is quadratic, so a test holds this against a heap
+@add("closer_f5_slack_rows", f"SELECT pos, before[21] AS bound FROM {greatest_sql(DELAYED, 21)}")
 def _(spark, d):
     return closers.slack_rows(delayed(spark, d).select("pos", "x"), 20).select("pos", "bound")
 
@@ -604,6 +706,20 @@ def _(spark, d):
     return closers.cl_filter(both, F.col("c") > 5000).agg(F.count(F.when(F.col("kind") == "row", 1)).alias("rows"), F.count(F.when(F.col("kind") == "closer", 1)).alias("closers"))
 
 
+@add("closer_f11_union", f"SELECT pos, CASE WHEN b0 IS NOT NULL AND b1 IS NOT NULL THEN least(b0, b1) END AS bound FROM (SELECT pos, max(CASE WHEN g = 0 THEN bound END) OVER (ORDER BY pos) AS b0, max(CASE WHEN g = 1 THEN bound END) OVER (ORDER BY pos) AS b1 FROM (SELECT *, max(x) OVER (PARTITION BY g ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS bound FROM (SELECT pos, x, CASE WHEN event_type = 'click' THEN 0 ELSE 1 END AS g FROM ({BASE}))))")
+def _(spark, d):
+    ev = tables.events(spark, d)
+    clicks, others = (closers.ordered(ev.where(c)) for c in (F.col("event_type") == "click", ~F.col("event_type").eqNullSafe("click")))
+    return closers.cl_union(clicks, others).select("pos", "bound")
+
+
+@add("closer_f11_project", f"SELECT 'row' AS kind, event_type AS source, NULL::BIGINT AS bound, pos, c * 2 AS twice FROM ({BASE}) UNION ALL SELECT 'closer', NULL, most, pos, NULL FROM ({with_bounds(BASE)}) WHERE most IS NOT NULL AND pos % 10 = 0")
+def _(spark, d):
+    ev = closers.ordered(tables.events(spark, d))
+    rows = ev.select(F.lit("row").alias("kind"), F.col("event_type").alias("source"), F.lit(None).cast("long").alias("bound"), "pos", "c")
+    return closers.cl_project(rows.unionByName(closers.as_messages(ev, every=10), allowMissingColumns=True), twice=F.col("c") * 2)
+
+
 @add("closer_w12_per_source_emission", f"""WITH b AS (SELECT pos, event_type, x, greatest(0, coalesce(max(x) OVER (PARTITION BY event_type ORDER BY pos), 0) // {HOUR}) AS closed FROM ({BASE})),
     c AS (SELECT *, coalesce(max(closed) OVER (PARTITION BY event_type ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prev FROM b)
     SELECT event_type, unnest(generate_series(prev, closed - 1)) AS wid, pos AS emit_pos, x AS emit_at FROM c WHERE closed > prev""")
@@ -672,10 +788,17 @@ for _name, (_key, _model) in MODELS.items():
         return disorder.arrive(model(tables.events(spark, d)), chunk=1 << 32 if name in ("g2_bounded_time", "g5_blocks", "g6_merged_sources") else 512).select("sent", "pos")
 
 
-@add("disorder_g8_join", f"SELECT ship // 7 AS week, count(*) AS n, CAST(sum(q) AS BIGINT) AS q FROM ({ORDERS}) o JOIN ({LINES}) l USING (id) GROUP BY 1")
+@add("disorder_g8_join", f"SELECT id, min(pos) AS first_pos, max(pos) AS last_pos, max(late) AS most_late FROM (SELECT id, row_number() OVER (ORDER BY x, id, ship, q) - 1 AS pos, max(ship) OVER (ORDER BY x, id, ship, q ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - ship AS late FROM ({ORDERS}) o JOIN ({LINES}) l USING (id)) GROUP BY id")
+def _(spark, d):
+    """Lines come in the order of their orders' dates; how late they are by ship date. Lines equal in all of these are alike, so their order doesn't matter."""
+    joined = disorder.arrive_by_join(tables.orders(spark, d).select("id", "x"), tables.lineitem(spark, d).select("id", "ship", "q"), "id", "x")
+    came = scan.chunked_scan(joined, ["key", "id", "ship", "q"], div(F.col("key"), 30), {"pos": ("count", F.lit(1), "before"), "most": ("max", "ship")})
+    return came.groupBy("id").agg(F.min("pos").alias("first_pos"), F.max("pos").alias("last_pos"), F.max(F.col("most") - F.col("ship")).alias("most_late"))
+
+
+@add("disorder_g0_readings", f"SELECT i AS pos, h % 100 AS seg, i * 20000000 + h % 20000000 AS x, h // 7 % 12000 + 100 AS v_cents FROM (SELECT i, (i * {disorder.MULTIPLIER}) % {disorder.MODULUS} AS h FROM range(10000) AS t(i))")
 def _(spark, d):
-    joined = disorder.arrive_by_join(tables.orders(spark, d), tables.lineitem(spark, d), "id", "x")
-    return joined.groupBy(div(F.col("ship"), 7).alias("week")).agg(F.count("*").alias("n"), F.sum("q").alias("q"))
+    return disorder.generate_readings(spark, 10_000)
 
 
 FLOWS = f"""SELECT user_id, min(x) AS s, max(x) AS e, count(*) AS n, CAST(sum(c) AS BIGINT) AS c FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY x, pos) AS session FROM (SELECT *, CASE WHEN x - lag(x) OVER (PARTITION BY user_id ORDER BY x, pos) <= {12 * HOUR} THEN 0 ELSE 1 END AS fresh FROM ({BASE}))) GROUP BY user_id, session"""
@@ -696,10 +819,39 @@ def _(spark, d):
     return disorder.split_at_blocks(flows(spark, d), "s", "e", 24 * HOUR).select("user_id", "s", "e", "block")
 
 
-@add("baseline_h2_reorder", None)
+SHUFFLED = f"SELECT row_number() OVER (ORDER BY key, sent) - 1 AS pos, sent, x, c, x AS arrival FROM (SELECT pos AS sent, x, c, pos + ((pos * 2654435761) % 4294967296) % 51 AS key FROM ({BASE}))"
+
+
+@add("baseline_h2_reorder", f"WITH g AS (SELECT a.pos, x, coalesce(x < before[31], false) AS dropped FROM ({SHUFFLED}) a JOIN {greatest_sql(SHUFFLED, 31)} t ON a.pos = t.pos) SELECT pos, dropped, CASE WHEN NOT dropped THEN count(*) FILTER (WHERE NOT dropped) OVER (ORDER BY x, pos) - 1 END AS out_pos FROM g")
 def _(spark, d):
-    got = buffered.reorder_buffer(disorder.arrive(disorder.shuffle_within(tables.events(spark, d), 50), chunk=512).select("pos", "sent", "x"), 30)
-    return got.agg(F.count("*").alias("rows"), F.count(F.when(F.col("dropped"), 1)).alias("dropped"), F.max("out_pos").alias("last_out"))
+    rows = disorder.arrive(disorder.shuffle_within(tables.events(spark, d), 50), chunk=512).select("pos", "x")
+    return buffered.reorder_buffer(rows, 30).select("pos", "dropped", "out_pos")
+
+
+PLACES = [0, 10, 30, 100]
+
+
+@add("exp2_h2_reorder_curve", f"""WITH t AS MATERIALIZED (SELECT a.pos, x, c, arrival, before, tops FROM ({DELAYED}) a JOIN {greatest_sql(DELAYED, 101)} t ON a.pos = t.pos),
+    k AS (SELECT places, pos, x, c, arrival, before[places + 1] AS b, tops[places + 1] AS u FROM t, (SELECT unnest({PLACES}) AS places)),
+    e AS ({folded('SELECT x, c FROM t', R9, S9, AVG_SQL + ' AS v')}), l AS (SELECT wid, max(pos) AS last_pos, max(arrival) AS last_at FROM {pairs('SELECT * FROM t', R9, S9)} GROUP BY wid),
+    g AS (SELECT places, wid, {AVG_SQL} AS got FROM {pairs('SELECT * FROM k WHERE b IS NULL OR x >= b', R9, S9)} GROUP BY ALL),
+    n AS (SELECT p.places, count(*) AS extents, count(*) FILTER (WHERE got IS DISTINCT FROM v) AS wrong, coalesce(CAST(sum(CASE WHEN got IS NULL THEN 1000000 ELSE CAST(round(abs(got - v) / abs(v) * 1000000) AS BIGINT) END) AS BIGINT), 0) / (count(*) * 10000.0::DOUBLE) AS error_pct FROM e CROSS JOIN (SELECT unnest({PLACES}) AS places) p LEFT JOIN g ON g.places = p.places AND g.wid = e.wid GROUP BY p.places),
+    m AS (SELECT places, wid, pos AS emit_pos, arrival AS emit_at FROM (SELECT places, pos, arrival, unnest(generate_series(lo, hi - 1)) AS wid FROM (SELECT *, greatest(0, coalesce(b // {S9}, 0)) AS lo, greatest(0, coalesce(u // {S9}, 0)) AS hi FROM k) WHERE hi > lo))
+    SELECT n.places, n.places + 1 AS most_rows, (SELECT count(*) FROM k WHERE k.places = n.places AND x < b) AS dropped, extents, wrong, error_pct, x.emitted, x.a_mean, x.c_mean FROM n JOIN (SELECT places, count(*) AS emitted, CAST(sum(emit_at - (wid + 1) * {S9}) AS BIGINT) / CAST(count(*) AS DOUBLE) AS a_mean, CAST(sum(emit_pos - last_pos) AS BIGINT) / CAST(count(*) AS DOUBLE) AS c_mean FROM m JOIN l USING (wid) GROUP BY places) x ON x.places = n.places""")
+def _(spark, d):
+    """A buffer that sorts, then an operator that needs order: an extent closes when a later row leaves the buffer. Accuracy, latency, state and rows lost by size."""
+    spec, aggs, out = S.sliding(R9, S9, "x"), [A.avg_("c", "v", 100)], None
+    arrivals = delayed(spark, d).select("pos", "x", "c", "arrival")
+    exact = fold(arrivals, spec, aggs)
+    last = tagging.tag(arrivals, spec, "rows").groupBy("wid").agg(F.max("pos").alias("last_pos"), F.max("arrival").alias("last_at"))
+    for places in PLACES:
+        rows = scratch(buffered.reorder_buffer(arrivals, places), "reordered")
+        right = measures.accuracy(measures.compare(fold(rows.where("not dropped"), spec, aggs), exact, "v"))
+        lag = measures.latency(replay.emit_sweep(rows.withColumnsRenamed({"passed_before": "bound", "passed": "upto"}), spec, [0]), last, spec)
+        lost = rows.agg(F.count(F.when(F.col("dropped"), 1)).alias("dropped"))
+        one = beside(beside(right, lag), lost).select(F.lit(places).alias("places"), F.lit(places + 1).alias("most_rows"), "dropped", "extents", "wrong", "error_pct", "emitted", "a_mean", "c_mean")
+        out = one if out is None else out.union(one)
+    return out
 
 
 @add("baseline_h3_sequential", policy_sql(DELAYED, R9, S9, 0, "strict", COUNTS_SQL))
@@ -750,9 +902,62 @@ def _(spark, d, how):
     return fold(tables.events(spark, d), S.sliding("10 hours", "1 hour", "x"), [A.median_("c", "median_c")], ["event_type"], how)
 
 
-@add("fold_c10_median_sketch", None)
+@add("fold_c10_median_sketch", f"SELECT event_type, wid, true AS close FROM {pairs(BASE, 10 * HOUR, HOUR)} GROUP BY ALL")
 def _(spark, d):
-    return fold(tables.events(spark, d), S.sliding("10 hours", "1 hour", "x"), [A.median_("c", "median_c")], ["event_type"], "sketch")
+    """Whether the sketch's median has between 45 and 55 % of the extent's values on either side, values equal to it aside."""
+    ev, spec = tables.events(spark, d), S.sliding("10 hours", "1 hour", "x")
+    sketch = fold(ev, spec, [A.median_("c", "median_c")], ["event_type"], "sketch")
+    rows = tagging.tag(ev, spec, "rows").join(sketch, ["event_type", "wid"])
+    below, upto = F.count(F.when(F.col("c") < F.col("median_c"), 1)), F.count(F.when(F.col("c") <= F.col("median_c"), 1))
+    return rows.groupBy("event_type", "wid").agg(((below <= 0.55 * F.count("*")) & (upto >= 0.45 * F.count("*"))).alias("close"))
+
+
+@add("fold_c13_distinct_sketch", f"SELECT event_type, wid, true AS close FROM {pairs(BASE, 50 * HOUR, 10 * HOUR)} GROUP BY ALL", "rows", "pane")
+def _(spark, d, how):
+    """Whether the estimated number of users is within 5 % of the exact one."""
+    ev, spec = tables.events(spark, d), S.sliding("50 hours", "10 hours", "x")
+    got = fold(ev, spec, [A.approx_distinct_("user_id", "users")], ["event_type"], how)
+    exact = tagging.tag(ev, spec, "rows").groupBy("event_type", "wid").agg(F.countDistinct("user_id").alias("exact"))
+    return got.join(exact, ["event_type", "wid"]).select("event_type", "wid", (F.abs(F.col("users") - F.col("exact")) <= F.greatest(F.col("exact") * 0.05, F.lit(1.0))).alias("close"))
+
+
+@add("fold_c13_bool", folded("SELECT *, c > 5000 AS big FROM (" + BASE + ")", 10 * HOUR, HOUR, "bool_or(big) AS any_big, bool_and(big) AS all_big", "event_type"), "rows", "pane", "blocks")
+def _(spark, d, how):
+    ev = tables.events(spark, d).withColumn("big", F.col("c") > 5000)
+    return fold(ev, S.sliding("10 hours", "1 hour", "x"), [A.bool_or_("big", "any_big"), A.bool_and_("big", "all_big")], ["event_type"], how)
+
+
+def cell_state_sql(r: int, keep: str) -> str:
+    marks = lambda lives: f"(SELECT CAST(max(t) AS BIGINT) FROM (SELECT sum(sum(d)) OVER (ORDER BY p) AS t FROM (SELECT born AS p, 1 AS d FROM {lives} UNION ALL SELECT ev.p, -1 FROM {lives} l ASOF JOIN ev ON l.w < ev.b) GROUP BY p))"
+    return f"""WITH a AS MATERIALIZED (SELECT *, rank() OVER (ORDER BY x) - 1 AS rk FROM ({with_bounds(DELAYED)})), ev AS MATERIALIZED (SELECT most - 11520000000 AS b, min(pos) AS p FROM a WHERE most IS NOT NULL GROUP BY 1),
+    kept AS (SELECT DISTINCT x AS wid FROM a WHERE {keep}), cells AS MATERIALIZED (SELECT w, min(pos) AS born FROM (SELECT x AS w, pos FROM a UNION ALL SELECT x + {r}, pos FROM a) GROUP BY w),
+    held AS MATERIALIZED (SELECT x + {r - 1} AS w, pos AS born FROM a), needed AS MATERIALIZED (SELECT k.wid AS w, h.born FROM (SELECT w, born, w - {r - 1} AS x FROM held) h ASOF JOIN kept k ON h.w >= k.wid WHERE k.wid >= h.x)
+    SELECT {marks('cells')} AS most_cells, {marks('held')} AS most_rows, {marks('needed')} AS most_needed"""
+
+
+for _name, _keep, _spec in (("every_row", "true", S.per_row(50 * HOUR, "x")), ("every_500_arrivals", "pos % 500 = 0", S.every_n(50 * HOUR, "x", 500, "pos")), ("every_500_ranks", "rk % 500 = 0", S.every_n(50 * HOUR, "x", 500, "rank(x)"))):
+
+    @add(f"measure_d11_state_{_name}", cell_state_sql(50 * HOUR, _keep))
+    def _(spark, d, spec=_spec):
+        """Cells against buffered rows: with many rows between two extents, a buffer that knows the extents to come needs less."""
+        return measures.cell_profile(closers.slack_time(delayed(spark, d), 11_520_000_000), spec)
+
+
+@add("cell_d8_closer", "SELECT * FROM (VALUES ('out', 10, 1), ('out', 20, 2), ('out', 40, 3), ('carry', 0, 3), ('left', 80, 4), ('left', 130, 3)) AS t(what, wid, n)")
+def _(spark, d):
+    """A closer emits and purges what is below it; the value of the last purged cell is carried."""
+    cell = cells.CellFold(100)
+    for x in (10, 40, 80, 130, 20):
+        cell.row(x)
+    out = [("out", w, p[0]) for w, p in cell.close(41)]
+    return spark.createDataFrame([*out, ("carry", 0, cell.carry[0]), *[("left", w, n) for w, n in cell.start_cells().items()]], "what string, wid int, n int")
+
+
+@add("closer_c15_late", folded(DELAYED, R9, S9, COUNTS_SQL), "every_arrival", "every_20")
+def _(spark, d, how):
+    """Closers that come late or seldom change when results come, not what they are."""
+    bound = closers.exact(delayed(spark, d))
+    return replay.fold_ranges(replay.apply(closers.heartbeat(bound, 20) if how == "every_20" else bound, S.sliding(R9, S9, "x"), "consistent"), COUNTS, [])
 
 
 # ---------------------------------------------------------------- around the windows

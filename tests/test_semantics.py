@@ -233,10 +233,89 @@ def test_slack_rows_query_covers_every_arrival(spark):
 
     d = "/root/testdata/sf0.01"
     rows = sorted((r.pos, r.x) for r in workloads.delayed(spark, d).select("pos", "x").collect())
-    got = {r.pos: r.bound for r in workloads.QUERIES["closer_f5_slack_rows_whole"](spark, d).collect()}
+    got = {r.pos: r.bound for r in workloads.QUERIES["closer_f5_slack_rows"](spark, d).collect()}
     assert len(rows) > 2000 and [got[p] for p, _ in rows] == heap_bounds([x for _, x in rows], 20)
 
 
+@pytest.mark.parametrize("places", [0, 1, 5, 40])
+def test_reorder_buffer_against_the_heap(spark, places):
+    rng = random.Random(places)
+    df = spark.createDataFrame([(i, i // 2 + rng.randrange(30)) for i in range(400)], "pos long, x long")
+    want = sorted(map(tuple, buffered.reorder_heap(df, places).select("pos", "out_pos", "dropped").collect()))
+    got = sorted(map(tuple, buffered.reorder_buffer(df, places, size=37).select("pos", "out_pos", "dropped").collect()))
+    assert got == want and (places > 30 or any(r[2] for r in got))
+
+
+def test_one_scan_gives_all_frames_and_directions(spark, monkeypatch):
+    from pyspark.sql import Window
+
+    monkeypatch.setattr(scan, "FAN", 3)  # many groups of chunks
+    rng = random.Random(4)
+    df = frame(spark, [(i, rng.randrange(60), rng.randrange(100) if i % 9 else None, rng.choice(["a", "b", None])) for i in range(300)])
+    outs = {"a": ("sum", "v"), "b": ("max", "v", "before"), "c": ("min", "pos", "before", True), "d": ("count", "v", "through", True)}
+    got = scan.chunked_scan(df, ["pos"], ids.div(F.col("pos"), 5), outs, ["k"])
+    up, down = Window.partitionBy("k").orderBy("pos"), Window.partitionBy("k").orderBy(F.desc("pos"))
+    all_, before = (Window.unboundedPreceding, 0), (Window.unboundedPreceding, -1)
+    want = df.select("*", F.coalesce(F.sum("v").over(up.rowsBetween(*all_)), F.lit(0)), F.max("v").over(up.rowsBetween(*before)), F.min("pos").over(down.rowsBetween(*before)), F.count("v").over(down.rowsBetween(*all_)))
+    assert got.exceptAll(want).count() == 0 and want.exceptAll(got).count() == 0
+    ranks = scan.rank_rows(df, "x", ids.div(F.col("x"), 4)).select("pos", "rank")
+    exact = df.select("pos", (F.rank().over(Window.orderBy("x")) - 1).cast("long"))
+    assert ranks.exceptAll(exact).count() == 0 and ranks.count() == 300
+
+
+def test_scans_read_little_and_order_only_totals_of_totals(spark, sf):
+    from extentflow import workloads as W
+
+    for name, reads in (("exp2_w9_accuracy", 0), ("exp2_w9_curve", 0), ("exp3_w10_curve_flush", 0), ("scan_e5_running_sum", 2), ("closer_f8_exact", 0), ("cell_w3_counts_delta", 2), ("closer_f11_fold", 6)):
+        df = W.QUERIES[name](spark, sf)
+        assert planner.faults(df) == [], name
+        df.collect()
+        ran = planner.physical(df).split("== Initial Plan ==")[0]  # equal exchanges run once
+        assert ran.count("events.parquet") <= reads, (name, ran.count("events.parquet"))
+    bad = spark.range(10).selectExpr("sum(id) OVER (ORDER BY id) AS s")
+    assert planner.faults(bad) == ["single-partition window"]
+
+
+def test_standard_deviation_of_many_large_values(spark):
+    """Sums whose products leave the range of longs."""
+    df = spark.range(4000).selectExpr("id AS pos", "id % 10 AS x", "3000000000 + id % 2 AS v", "'a' AS k").selectExpr("pos", "x", "v", "k")
+    got = fold(df, S.tumbling(10, "x"), [A.stddev_("v", "dev")]).collect()
+    assert len(got) == 1 and got[0].dev == 0.5
+
+
+@pytest.mark.parametrize("seed", range(20))
+def test_ranged_extremes(seed):
+    import numpy as np
+    from extentflow.operators.fold import covered, ranged_extreme, ranged_sum
+
+    rng = np.random.default_rng(seed)
+    first = rng.integers(0, 40, 25)
+    behind = first + rng.integers(1, 2 if seed == 0 else 30, 25)
+    v, size = rng.integers(-99, 99, 25), int(behind.max())
+    inside = [[int(v[i]) for i in range(25) if first[i] <= w < behind[i]] for w in range(size)]
+    assert covered(first, behind).tolist() == [len(m) for m in inside] and ranged_sum(first, behind, v, size).tolist() == [sum(m) for m in inside]
+    for kind, fn in (("min", min), ("max", max)):
+        got = ranged_extreme(first, behind, v, size, kind)
+        assert all(got[w] == fn(m) for w, m in enumerate(inside) if m)
+
+
+def test_curves_reproduce_what_is_reported(spark):
+    """Error falls and lag rises with slack, closers from outside have no error at the least lag of all without error."""
+    from extentflow import workloads as W
+
+    for name, healed in (("exp2_w9_curve", 11_520), ("exp3_w10_curve_flush", 58_800)):
+        rows = W.QUERIES[name](spark, "/root/testdata/sf0.01").collect()
+        by = {p: sorted((r for r in rows if r.closing == "slack" and r.policy == p), key=lambda r: r.slack) for p in W.POLICIES3}
+        for p, line in by.items():
+            assert [r.wrong for r in line] == sorted((r.wrong for r in line), reverse=True) and [r.a_mean for r in line] == sorted(r.a_mean for r in line), (name, p)
+            assert all(r.wrong == 0 for r in line if r.slack >= healed * W.SEC)
+        for g, c, s in zip(by["generous"], by["consistent"], by["strict"], strict=True):
+            assert g.wrong <= c.wrong <= s.wrong
+        outside = [r for r in rows if r.closing != "slack"]
+        free = min(r.a_mean for line in by.values() for r in line if r.wrong == 0)
+        assert outside and all(r.wrong == 0 and r.a_mean <= free for r in outside)
+
+
 def test_all_sources_waits_for_every_type(spark):
     from extentflow import workloads
 
