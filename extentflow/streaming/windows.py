@@ -58,8 +58,17 @@ def latest(spark: SparkSession, path: str, keys: list[str]) -> DataFrame:
     return newest.select(*keys, "wid", "_v.*")
 
 
+STORE = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+
+
 def run_to_table(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Drain all that is there into a memory table."""
-    query = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-    query.awaitTermination()
+    """Drain all that is there into a memory table. State is kept in the store that processors need, for this query only."""
+    conf, key = stream.sparkSession.conf, "spark.sql.streaming.stateStore.providerClass"
+    before = conf.get(key, None)
+    conf.set(key, STORE)
+    try:
+        query = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+        query.awaitTermination()
+    finally:
+        conf.set(key, before) if before else conf.unset(key)
     return stream.sparkSession.table(name)

@@ -960,6 +960,25 @@ def _(spark, d, how):
     return replay.fold_ranges(replay.apply(closers.heartbeat(bound, 20) if how == "every_20" else bound, S.sliding(R9, S9, "x"), "consistent"), COUNTS, [])
 
 
+# ---------------------------------------------------------------- streams
+
+@add("stream_f4_slack_policies", f"WITH z AS (SELECT greatest(0, (max(x) - {4_608 * SEC}) // {S9}) AS closed FROM ({BASE})) " + " UNION ALL ".join(f"SELECT '{p}' AS policy, wid, n, s, lo, hi FROM ({policy_sql(DELAYED, R9, S9, 4_608 * SEC, p, 'count(*) AS n, CAST(sum(c) AS BIGINT) AS s, min(c) AS lo, max(c) AS hi')}), z WHERE wid < closed" for p in POLICIES3))
+def _(spark, d):
+    """The punctuating operator on a stream of recorded arrivals in four batches: slack in time, each policy as a key of its own; ids the stream's end leaves open don't come out."""
+    import uuid
+
+    from .sources.written import shared_dir
+    from .streaming import closing, windows
+
+    rows = delayed(spark, d).select("pos", "x", F.col("c").alias("v"))
+    path = f"{shared_dir(spark)}/extentflow-stream-{uuid.uuid4().hex}"
+    windows.write_slices(rows, f"{path}/in", -(-(rows.agg(F.max("pos")).first()[0] + 1) // 4))
+    stream = windows.read_slices(spark, f"{path}/in", rows.schema).withColumn("key", F.explode(F.array(*map(F.lit, POLICIES3))))
+    spec = S.sliding(R9, S9, "x")
+    out = windows.run_to_table(closing.closing(stream, closing.ClosingProcessor(spec, "slack", 4_608 * SEC, None)), f"closing_{uuid.uuid4().hex}", f"{path}/check")
+    return out.where("kind = 'extent'").select(F.col("key").alias("policy"), "wid", "n", "s", "lo", "hi")
+
+
 # ---------------------------------------------------------------- around the windows
 
 @add("around_rollup", f"SELECT event_type, wid, count(*) AS n, grouping(event_type, wid) AS level FROM {pairs(BASE, 5 * HOUR, 5 * HOUR)} GROUP BY ROLLUP (event_type, wid)")
@@ -975,6 +994,31 @@ def _(spark, d):
     return got.withColumn("rn", F.row_number().over(Window.partitionBy("wid").orderBy(F.desc("n"), "user_id"))).where("rn <= 3").drop("rn")
 
 
+@add("around_cube", f"SELECT event_type, wid, count(*) AS n, grouping(event_type, wid) AS level FROM {pairs(BASE, 5 * HOUR, 5 * HOUR)} GROUP BY CUBE (event_type, wid)")
+def _(spark, d):
+    return tagging.tag(tables.events(spark, d), S.tumbling(5 * HOUR, "x"), "rows").cube("event_type", "wid").agg(F.count("*").alias("n"), F.grouping_id().alias("level"))
+
+
+@add("around_grouping_sets", f"SELECT event_type, wid, count(*) AS n FROM {pairs(BASE, 5 * HOUR, 5 * HOUR)} GROUP BY GROUPING SETS ((event_type), (wid))")
+def _(spark, d):
+    rows = tagging.tag(tables.events(spark, d), S.tumbling(5 * HOUR, "x"), "rows")
+    return rows.groupingSets([[F.col("event_type")], [F.col("wid")]], "event_type", "wid").agg(F.count("*").alias("n"))
+
+
+@add("around_session_window", f"SELECT user_id, min(x) AS s, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY x, pos) AS session FROM (SELECT *, CASE WHEN x - lag(x) OVER (PARTITION BY user_id ORDER BY x, pos) <= {12 * HOUR} THEN 0 ELSE 1 END AS fresh FROM ({BASE}))) GROUP BY user_id, session")
+def _(spark, d):
+    """The engine's own sessions, half-open: a gap of up to 12 h and one microsecond does not end one."""
+    ev = tables.events(spark, d).withColumn("ts", F.timestamp_micros("x"))
+    got = ev.groupBy("user_id", F.session_window("ts", f"{12 * HOUR + 1} microseconds").alias("w")).agg(F.count("*").alias("n"))
+    return got.select("user_id", F.unix_micros("w.start").alias("s"), "n")
+
+
+@add("around_json_props", f"SELECT k, count(*) AS n, CAST(sum(c) AS BIGINT) AS sum_c FROM (SELECT CAST(json_extract(props, '$.k') AS BIGINT) AS k, CAST(round(value * 100) AS BIGINT) AS c FROM events) GROUP BY k")
+def _(spark, d):
+    rows = spark.read.parquet(f"{d}/events.parquet").select(F.from_json("props", "k long")["k"].alias("k"), F.round(F.col("value") * 100).cast("long").alias("c"))
+    return rows.groupBy("k").agg(F.count("*").alias("n"), F.sum("c").alias("sum_c"))
+
+
 @add("around_pivot", f"SELECT wid, count(*) FILTER (WHERE event_type = 'click') AS click, count(*) FILTER (WHERE event_type = 'view') AS view FROM {pairs(BASE, 5 * HOUR, 5 * HOUR)} GROUP BY wid")
 def _(spark, d):
     tagged = tagging.tag(tables.events(spark, d), S.tumbling(5 * HOUR, "x"), "rows")
