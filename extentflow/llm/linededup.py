@@ -1,15 +1,15 @@
-"""Removal of repeated runs of lines, by a suffix array's ranks over line-id sequences, in DataFrame operations only.
+"""Removal of repeated runs of lines, by a suffix array over line-id sequences, in DataFrame operations only.
 
-A line's id is the first place (in the order of doc_id, then text hash, then line number) of a line equal to it. Ranks of suffixes cut to 1, 2, 4, ...
-lines come by prefix doubling: the rank of 2m lines from a place is the first place with the same pair of ranks, that of m
-lines here and that of m lines further on. Only places whose run occurs again stay in the next round, so the rounds end with the longest
-repeated run and work on repeated lines alone. Two places share a prefix of at least m lines exactly if their ranks of the largest power
-of two not above m agree at the start and at the end of these m lines, which gives the intervals of places with a common
-prefix of m lines without comparing neighbours across a global order.
+Lines are ordered by two hashes of their text, and suffixes (the lines from a place to its text's end) by their lines in turn. The suffix array comes by
+prefix doubling, sorted anew in each round: the pairs of ranks of m lines here and of m lines further on are dealt out by range and sorted, and a pair's
+number in that order is the rank of the 2m lines. Places whose run of 2m lines stands nowhere else have no neighbour with that much in common and leave, so
+the rounds end with the longest repeated run and work on repeated lines alone. Places in the order of their ranks are the suffix array to a depth of that many lines, and places
+of one rank are neighbours there: an interval of suffixes with a common prefix of that length. For a length n between two powers the interval of a common
+prefix of n lines are the places whose ranks of the lower power agree at the first and at the last lines of the n.
 
 A run is worth removing from ``min_words`` words on. For each place the shortest such run that starts there, and the
-shortest that ends there, are looked up; all lines of a run that stands at an earlier place too are deleted. Together these
-are all lines that any repeated run of that many words covers, wherever it is a later copy; the first copy stays.
+shortest that ends there, have their interval looked up; all lines of a run whose interval has an earlier place are deleted. The union of these is what the
+maximal repeated runs cover, since a run of so many words is covered by its shortest parts of as many from the left and from the right. The first copy stays.
 """
 
 from __future__ import annotations
@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import scratch
+from .common import discard, scratch
 
 MIN_WORDS = 50
 SPACES = r"[\x20\x09-\x0D]+"
@@ -39,21 +39,31 @@ def lines_of(docs: DataFrame) -> DataFrame:
 PLACE = ["doc", "th", "at"]
 
 
-def _ranked(rows: DataFrame, by: list[str]) -> DataFrame:
-    """Rows of a run that stands at two places or more, with ``rank``, the first of them."""
+def _ranked(rows: DataFrame, by: list[str], name: str) -> tuple[DataFrame, DataFrame]:
+    """Rows of a run that stands at two places or more, with ``rank``, the run's number in the order of ``by``; and the table of the numbers.
+
+    Numbers have gaps between the ranges. They are written, so that a lost task can't number anew, and so that the join below may split the places of a
+    line that is everywhere.
+    """
     place = F.struct(*PLACE)
-    first = rows.groupBy(*by).agg(F.min(place).alias("rank"), F.max(place).alias("latest")).where("rank < latest").drop("latest")
-    return rows.join(first, by)
+    again = rows.groupBy(*by).agg(F.min(place).alias("first"), F.max(place).alias("latest")).where("first < latest").select(*by)
+    order = scratch(again.repartitionByRange(*by).sortWithinPartitions(*by).withColumn("rank", F.monotonically_increasing_id()), f"order{name}")
+    return rows.join(order, by), order
 
 
 def rank_rounds(lines: DataFrame) -> list[DataFrame]:
-    """Ranks by level: table k has (doc, th, at, rank) for each place whose 2**k lines occur again; table 0 has words too."""
-    rounds = [scratch(_ranked(lines, ["h1", "h2"]).select(*PLACE, "words", "rank").dropDuplicates(PLACE), "rank0")]
+    """Ranks by level: table k has (doc, th, at, rank) for each place whose 2**k lines occur again; table 0 has words too. Smaller ranks are smaller suffixes."""
+    ranked, order = _ranked(lines, ["h1", "h2"], "0")
+    rounds = [scratch(ranked.select(*PLACE, "words", "rank").dropDuplicates(PLACE), "rank0")]
+    discard(order)
     step = 1
     while True:
         here = rounds[-1].select(*PLACE, F.col("rank").alias("a"))
         there = rounds[-1].select("doc", "th", (F.col("at") - step).alias("at"), F.col("rank").alias("b"))
-        following = scratch(_ranked(here.join(there, PLACE), ["a", "b"]).select(*PLACE, "rank"), f"rank{len(rounds)}")
+        pairs = scratch(here.join(there, PLACE), f"pairs{len(rounds)}")
+        ranked, order = _ranked(pairs, ["a", "b"], str(len(rounds)))
+        following = scratch(ranked.select(*PLACE, "rank"), f"rank{len(rounds)}")
+        discard(order, pairs)
         if following.isEmpty():
             return rounds
         rounds.append(following)
@@ -82,7 +92,9 @@ def runs(base: DataFrame, min_words: int) -> DataFrame:
 
 def later_copies(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """(doc, th, at): the lines to delete."""
-    rounds = rank_rounds(scratch(lines_of(docs), "lines"))
+    lines = scratch(lines_of(docs), "lines")
+    rounds = rank_rounds(lines)
+    discard(lines)
     wanted = scratch(runs(rounds[0], min_words).withColumn("n", F.col("last") - F.col("first") + 1), "runs")
     found = None
     for k, ranks in enumerate(rounds):
@@ -92,6 +104,7 @@ def later_copies(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
         both = left.join(ranks.select(*PLACE, F.col("rank").alias("b")), PLACE).drop("at")
         found = both if found is None else found.union(both)
     found = scratch(found, "found")
+    discard(wanted, *rounds)
     start = F.struct("doc", "th", "first")
     origin = found.groupBy("n", "a", "b").agg(F.min(start).alias("origin"), F.max(start).alias("latest")).where("origin < latest").drop("latest")
     copies = found.join(origin, ["n", "a", "b"]).where(F.col("origin") < start)

@@ -243,6 +243,26 @@ def slow_lines(rows, min_words):
     return {k: "\n".join(x for i, x in enumerate(v) if i not in gone[k]) for k, v in lines.items()}
 
 
+def test_ranks_are_the_order_of_suffixes(docs):
+    """At each level: exactly the places whose run stands elsewhere, smaller ranks for smaller runs of line hashes, equal ones for equal runs."""
+    rng = random.Random(3)
+    rows = [(k, "\n".join(rng.choice("abcd") for _ in range(rng.randrange(1, 14)))) for k in range(30)]
+    lines = linededup.lines_of(docs(rows))
+    seq = {}
+    for r in sorted(lines.collect(), key=lambda r: (r.doc, r.at)):
+        seq.setdefault(r.doc, []).append((r.h1, r.h2))
+    levels = linededup.rank_rounds(lines)
+    assert len(levels) >= 3
+    for k, level in enumerate(levels):
+        got = {(r.doc, r.at): r["rank"] for r in level.collect()}
+        runs = {(d, i): tuple(s[i : i + 2**k]) for d, s in seq.items() for i in range(len(s) - 2**k + 1)}
+        often = Counter(runs.values())
+        assert got.keys() == {p for p, run in runs.items() if often[run] > 1}
+        by_rank = sorted(got, key=got.get)
+        assert [runs[p] for p in by_rank] == sorted(runs[p] for p in by_rank)
+        assert len(set(got.values())) == len({runs[p] for p in got})
+
+
 @pytest.mark.parametrize("seed", range(4))
 def test_lines_against_all_runs(docs, seed):
     rng = random.Random(seed)
