@@ -140,9 +140,8 @@ def _delta(df, spec, aggs, keys):
     marks = tagged.select(*keys, F.explode(F.array(mark(F.col("wid.lo"), 1), mark(F.col("wid.hi") + 1, -1))).alias("m")).select(*keys, "m.*")
     sums = marks.groupBy(*keys, "wid").agg(*[F.sum(n).alias(n) for n in ["_rows", *parts]])
     chunk = ids.div(F.col("wid"), CHUNK_IDS)
-    stepped = chunked_scan(sums, ["wid"], chunk, {f"_{n}": ("sum", n) for n in ["_rows", *parts]}, keys)
-    ahead = chunked_scan(stepped.select(*keys, "wid", *[f"_{n}" for n in ["_rows", *parts]]), ["wid"], chunk, {"_next": ("min", "wid")}, keys, reverse=True, frame="before")
-    live = ahead.where("__rows > 0").select(*keys, F.explode(F.sequence(F.col("wid"), F.col("_next") - 1)).alias("wid"), *[F.col(f"_{n}").alias(n) for n in parts])
+    stepped = chunked_scan(sums, ["wid"], chunk, {f"_{n}": ("sum", n) for n in ["_rows", *parts]} | {"_next": ("min", "wid", "before", True)}, keys)
+    live = stepped.where("__rows > 0").select(*keys, F.explode(F.sequence(F.col("wid"), F.col("_next") - 1)).alias("wid"), *[F.col(f"_{n}").alias(n) for n in parts])
     return live.select(*keys, "wid", *A.finish(aggs))
 
 
@@ -237,8 +236,8 @@ def _landmark(df, spec, aggs, keys):
     parts = A.parts_of(aggs)
     slides = df.where(F.col(spec.attr).isNotNull()).groupBy(*keys, ids.first_id(spec, F.col(spec.attr)).alias("wid")).agg(*A.start(aggs))
     chunk = ids.div(F.col("wid"), CHUNK_IDS)
-    run = chunked_scan(slides, ["wid"], chunk, {f"_{n}": (m, n) for n, (m, _) in parts.items()}, keys).select(*keys, "wid", *[F.col(f"_{n}").alias(n) for n in parts])
-    ahead = chunked_scan(run, ["wid"], chunk, {"_next": ("min", "wid")}, keys, reverse=True, frame="before")
+    run = chunked_scan(slides, ["wid"], chunk, {f"_{n}": (m, n) for n, (m, _) in parts.items()} | {"_next": ("min", "wid", "before", True)}, keys)
+    ahead = run.select(*keys, "wid", "_next", *[F.col(f"_{n}").alias(n) for n in parts])
     last = slides.agg(F.max("wid")).scalar()
     filled = ahead.select(*keys, F.explode(F.sequence(F.col("wid"), F.coalesce(F.col("_next") - 1, last))).alias("wid"), *parts)
     return filled.select(*keys, "wid", *A.finish(aggs))

@@ -412,7 +412,7 @@ def w8(spark: SparkSession, d: str, slide: int, strategy: str) -> DataFrame:
 
 
 for _slide in (1, 4, 10, *SLIDES):
-    for _how in ("blocks", "range", "rows", "buffered") if _slide >= 40 else ("blocks",):
+    for _how in ("auto", "blocks", "pane", "range", "rows", "buffered") if _slide >= 40 else ("auto", "blocks"):
 
         @add(f"exp1_w8_slide{_slide}_{_how}", folded(BASE, 4000, _slide, "max(c) AS max_c", x="pos"))
         def _(spark, d, slide=_slide, how=_how):
