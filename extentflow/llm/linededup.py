@@ -106,7 +106,7 @@ def later_copies(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     found = scratch(found, "found")
     discard(wanted, *rounds)
     start = F.struct("doc", "th", "first")
-    origin = found.groupBy("n", "a", "b").agg(F.min(start).alias("origin"), F.max(start).alias("latest")).where("origin < latest").drop("latest")
+    origin = scratch(found.groupBy("n", "a", "b").agg(F.min(start).alias("origin"), F.max(start).alias("latest")).where("origin < latest").drop("latest"), "origin")
     copies = found.join(origin, ["n", "a", "b"]).where(F.col("origin") < start)
     return copies.select("doc", "th", F.explode(F.sequence("first", "last")).alias("at")).distinct()
 
