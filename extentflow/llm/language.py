@@ -17,6 +17,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 DIM, CLUSTERS, SAMPLE, LEAST_ROWS, STEPS = 4096, 4, 2400, 8, 12
+MOST_BROADCAST = 10_000  # languages, a row of two small values each
 UNKNOWN = "und"
 _LETTERS = bytes(c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 _SHIFT = np.uint32(32 - DIM.bit_length() + 1)
@@ -89,7 +90,7 @@ def fit(labelled: DataFrame, clusters: int = CLUSTERS, sample: int = SAMPLE) ->
     # A first draw of about twice the rows wanted leaves few to sort; where chance leaves too few, that language just has fewer.
     share = labelled.sparkSession.createDataFrame([(r.lang, min(1.0, 2.0 * each / max(r.n, 1))) for r in sizes], "lang string, share double")
     draw = F.pmod(F.col("h"), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    drawn = rows.join(share, "lang").where(draw < F.col("share")).groupBy("lang", "h").agg(F.min("text").alias("text"))
+    drawn = rows.join(F.broadcast(share) if len(sizes) <= MOST_BROADCAST else share, "lang").where(draw < F.col("share")).groupBy("lang", "h").agg(F.min("text").alias("text"))
     chosen = drawn.withColumn("nth", F.row_number().over(Window.partitionBy("lang").orderBy(F.pmod(F.col("h"), F.lit(1 << 30)), "h"))).where(F.col("nth") <= each)
 
     def run(batches):
