@@ -76,6 +76,7 @@ def avg_(column: str, name: str, scale: int = 1) -> Agg:
 
 
 def stddev_(column: str, name: str, scale: int = 1) -> Agg:
+    """Exact for integers whose sum of squares over an extent is a long."""
     return Agg("stddev_pop", column, name, scale)
 
 

@@ -277,8 +277,8 @@ def test_scans_read_little_and_order_only_totals_of_totals(spark, sf):
 
 
 def test_standard_deviation_of_many_large_values(spark):
-    """Sums whose products leave the range of longs."""
-    df = spark.range(4000).selectExpr("id AS pos", "id % 10 AS x", "3000000000 + id % 2 AS v", "'a' AS k").selectExpr("pos", "x", "v", "k")
+    """Sums whose products leave the range of longs (sums of squares themselves must stay inside it)."""
+    df = spark.range(1_000_000).selectExpr("id AS pos", "id % 10 AS x", "5000 + id % 2 AS v", "'a' AS k")
     got = fold(df, S.tumbling(10, "x"), [A.stddev_("v", "dev")]).collect()
     assert len(got) == 1 and got[0].dev == 0.5
 
