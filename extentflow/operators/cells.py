@@ -9,7 +9,7 @@ from __future__ import annotations
 from bisect import bisect_left, bisect_right, insort
 from dataclasses import dataclass, field
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import ids
@@ -160,8 +160,9 @@ def cell_trace(rows: list[int], range_: int) -> list[tuple[dict[int, int], dict[
     return out
 
 
-def cell_fold(df: DataFrame, spec: WindowSpec, value: str, order: list[str], key: str | None = None, shard: Column | None = None) -> DataFrame:
-    """The cells in batch: (key, wid, n, s, lo, hi), rows taken in ``order`` one at a time. ``key`` rows are a task's group; without one the
+def cell_fold(df: DataFrame, spec: WindowSpec, value: str, order: list[str], key: str | None = None) -> DataFrame:
+    """The cells themselves in batch: (key, wid, n, s, lo, hi), rows taken in ``order`` one at a time, as a stream would. The literal form, to hold others
+    against: a group of rows is in one task's memory. ``edge_fold`` gives the same extents by sums and frames at any size. ``key`` rows are a task's group; without one the
     axis is cut into shards with a halo of R, each its own group. Peers of a value come out as one row."""
     ranked = spec.kind == EVERY_RANKS
     if ranked and key is None:

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import time
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,11 +34,30 @@ def fold_stream(stream: DataFrame, spec: WindowSpec, aggs: list[A.Agg], keys: li
 
 
 def write_slices(df: DataFrame, path: str, per_slice: int, pos: str = "pos") -> None:
-    """Arrival-ordered Parquet files, one for each ``per_slice`` arrivals, that a file stream takes one for each micro-batch."""
-    sliced = df.withColumn("_slice", div(F.col(pos), per_slice))
-    n = (sliced.agg(F.max("_slice")).first()[0] or 0) + 1
-    for k in range(n):  # a file's age gives its place in the stream, so they are written one after the other
-        sliced.where(F.col("_slice") == k).drop("_slice").sort(pos).coalesce(1).write.mode("append").parquet(path)
+    """Arrival-ordered Parquet files, one for each ``per_slice`` arrivals, that a file stream takes one for each micro-batch.
+
+    All slices are written in one pass over ``df``, a slice in one task, and then moved into ``path`` in order: a file stream takes the oldest file first,
+    so each gets a time after the one before. Where a store keeps no times of its own the moves are in order too. Slices without rows have no
+    file, and rows without a position are in none. A second call adds its slices behind those that are there.
+    """
+    spark = df.sparkSession
+    staged = f"{path.rstrip('/')}-staged-{uuid.uuid4().hex}"
+    sliced = df.where(F.col(pos).isNotNull()).withColumn("_slice", div(F.col(pos), per_slice))
+    sliced.repartition("_slice").sortWithinPartitions("_slice", pos).write.partitionBy("_slice").parquet(staged)
+    jvm = spark.sparkContext._jvm
+    here, there = jvm.org.apache.hadoop.fs.Path(staged), jvm.org.apache.hadoop.fs.Path(path)
+    fs = here.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    fs.mkdirs(there)
+    folders = {int(f.getPath().getName().partition("=")[2]): f.getPath() for f in fs.listStatus(here) if f.getPath().getName().startswith("_slice=")}
+    newest = max((f.getModificationTime() for f in fs.listStatus(there)), default=0)
+    start = max(int(time.time() * 1000) - 1000 * len(folders), newest + 1000)
+    files = [(k, f.getPath()) for k in sorted(folders) for f in fs.listStatus(folders[k]) if f.getPath().getName().endswith(".parquet")]
+    for place, (k, file) in enumerate(files):
+        target = jvm.org.apache.hadoop.fs.Path(there, f"slice-{k:012d}-{file.getName()}")
+        if not fs.rename(file, target):
+            raise OSError(f"could not move {file} to {target}")
+        fs.setTimes(target, start + 1000 * place, -1)
+    fs.delete(here, True)
 
 
 def read_slices(spark: SparkSession, path: str, schema, files: int = 1) -> DataFrame:

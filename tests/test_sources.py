@@ -90,3 +90,19 @@ def test_stream_dedup_and_interval_join_plan(spark, sf, tmp_path):
     other = readers.read_stream(spark, str(tmp_path / "in"), ev.schema, files=100)
     joined = readers.interval_join(readers.without_repeats(stream, ["pos"], "t", "40 days"), other, "pos", "t", "t", "1 HOUR", "1 HOUR")
     assert joined.isStreaming
+
+
+def test_slices_are_taken_in_order_of_arrival(spark, tmp_path):
+    from pathlib import Path
+
+    path = str(tmp_path / "in")
+    rows = spark.range(1000).selectExpr("IF(id = 77, NULL, id) AS pos", "pmod(hash(id), 100) AS v").where("pos IS NULL OR pos < 300 OR pos >= 500").orderBy("v")
+    windows.write_slices(rows, path, 100)
+    windows.write_slices(rows.selectExpr("pos + 1000 AS pos", "v"), path, 100)
+    files = sorted(Path(path).glob("*.parquet"), key=lambda f: f.stat().st_mtime)
+    got = [[r.pos for r in spark.read.parquet(str(f)).collect()] for f in files]
+    assert [p for batch in got for p in batch] == [p + add for add in (0, 1000) for p in range(1000) if (p < 300 or p >= 500) and p != 77]
+    assert len(files) == 16 and not list(tmp_path.glob("*staged*"))
+    assert len({f.stat().st_mtime for f in files}) == len(files)
+    windows.write_slices(rows.where("false"), str(tmp_path / "none"), 100)
+    assert windows.read_slices(spark, str(tmp_path / "none"), rows.schema).isStreaming
