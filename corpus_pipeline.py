@@ -9,7 +9,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from extentflow.llm import linededup, mixing, packing, similar, toxicity
+from extentflow.llm import linededup, mixing, packing, simhash, toxicity
 from extentflow.llm.common import discard, scratch, table
 from extentflow.llm.queries import tokenizer_path
 
@@ -28,8 +28,8 @@ def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def dedup_near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row of each group of texts that five-word shingles show to be alike at 0.8 or more; rows without an id stay."""
-    return similar.keep_one_similar(docs).select(*COLUMNS)
+    """One row of each group of texts linked by SimHash, at 2 or fewer differing bits, or by sets of five-word shingles alike at 0.8 or more; rows without an id stay."""
+    return simhash.keep_one(docs, similarity=0.8).select(*COLUMNS)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -7,6 +7,9 @@ that miss no link. Pairs that share a key are verified by Hamming distance. A ke
 fingerprints is never expanded into pairs: there each fingerprint emits the points half the distance away over
 the bits the key leaves open, and all who meet at a point are linked to the smallest of them, which joins exactly
 those within ``max_distance`` through chains of links and costs a constant number of rows for each member.
+
+Fingerprints so close stand for texts that are all but equal. ``keep_one`` can add to these links those of texts whose sets of
+shingles are alike to a wider bound (``similar``), which no block of a fingerprint could find without a miss.
 """
 
 from __future__ import annotations
@@ -19,6 +22,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import similar
 from .common import scratch
 from .graph import components
 from .similar import kept_rows
@@ -131,11 +135,24 @@ def hex_fingerprint(fp: Column) -> Column:
     return F.lower(F.lpad(F.hex(fp), 16, "0"))
 
 
-def keep_one(docs: DataFrame, **parameters) -> DataFrame:
+def _both(fingerprinted: DataFrame, alike: DataFrame) -> DataFrame:
+    """(first): the smallest (doc_id, th) of each component over the links of both labellings (th, first); texts are named by th."""
+    labels = scratch(fingerprinted.where("first is not null").select("th", "first").distinct(), "labels")
+    edges = labels.union(alike.select("th", "first")).select(F.col("th").alias("a"), F.col("first.th").alias("b"))
+    firsts = labels.select("first").distinct().withColumn("node", F.col("first.th"))
+    return firsts.join(components(edges), "node", "left").groupBy(F.coalesce("root", "node")).agg(F.min("first").alias("first")).select("first")
+
+
+def keep_one(docs: DataFrame, similarity: float | None = None, **parameters) -> DataFrame:
     """``docs`` with one row of each component of ``near_duplicates``: that of the smallest doc_id, and of the smallest text hash where
     several texts have that id. Of rows equal in id and text any one stays.
 
+    With ``similarity`` a component is what is reachable over those links and the ones of ``similar.similar_components`` at that similarity, in any mixture.
     Columns are those of ``docs``, whatever their names. Rows with a null doc_id are kept, since nothing names them.
     """
-    heads = _labelled(docs.select("doc_id", "text"), **parameters).select("first.doc_id", "first.th").where("doc_id is not null").distinct()
+    texts = docs.select("doc_id", "text")
+    labelled = _labelled(texts, **parameters)
+    if similarity is not None:
+        labelled = _both(labelled, similar._labelled(texts, similarity=similarity))
+    heads = labelled.select("first.doc_id", "first.th").where("doc_id is not null").distinct()
     return kept_rows(docs, heads)

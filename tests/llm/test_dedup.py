@@ -7,6 +7,7 @@ from collections import Counter
 import pytest
 import xxhash
 
+import corpus_pipeline
 from extentflow.llm import anchors, graph, linededup, simhash, similar, spandedup, suffixes
 
 
@@ -175,6 +176,29 @@ def test_near_duplicates_just_above_and_below_the_bound(docs):
         assert all((got[near[g][0][0]] == got[near[g][pair[1]][0]]) is linked for g in near)
 
 
+def test_near_duplicate_stage_links_fingerprints_and_similar_sets(spark, docs):
+    """The pipeline's stage against brute force over both kinds of links: one that fingerprints alone show, one that sets alone show, a chain of both."""
+    rng = random.Random(3)
+    tail = lambda g, n: " ".join(f"g{g}w{i}" for i in range(n))
+    rows = []
+    for g in range(12):
+        run = f"red{g} green{g} blue{g} "
+        rows += [run * 200 + tail(f"{g}a", 30), run * 200 + tail(f"{g}b", 90), run * 3 + tail(f"{g}b", 90)]  # fingerprints of 0 and 1, sets of 1 and 2
+        rows += [tail(f"{g}c", 204), tail(f"{g}c", 190) + " " + tail(f"{g}d", 14), tail(f"{g}e", rng.randrange(1, 60))]  # sets of 3 and 4
+    rows = [(i, t) for i, t in enumerate([*rows, None, " ", "only"])]
+    rng.shuffle(rows)
+    fps = {i: slow_fingerprint(t) for i, t in rows}
+    sets = {i: {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} for i, w in ((i, (t or "").split()) for i, t in rows)}
+    by_bits = lambda a, b: (fps[a] ^ fps[b]).bit_count() <= 2
+    by_sets = lambda a, b: len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])
+    ids = sorted(fps)
+    assert all(by_bits(6 * g, 6 * g + 1) and not by_sets(6 * g, 6 * g + 1) and by_sets(6 * g + 1, 6 * g + 2) for g in range(12))
+    assert sum(by_sets(6 * g + 3, 6 * g + 4) and not by_bits(6 * g + 3, 6 * g + 4) for g in range(12)) >= 6 and not by_bits(1, 2)
+    want = {ids[r] for r in slow_components(ids, lambda a, b: by_bits(a, b) or by_sets(a, b))}
+    got = corpus_pipeline.dedup_near(spark, docs([*rows, *rows[:9], (None, rows[0][1])]), "")
+    assert sorted(r.doc_id for r in got.where("doc_id is not null").collect()) == sorted(want) and got.where("doc_id is null").count() == 1
+
+
 @pytest.mark.parametrize("seed", range(40))
 def test_suffix_blocks_against_counting(seed):
     rng = random.Random(seed)
