@@ -324,3 +324,31 @@ def test_all_sources_waits_for_every_type(spark):
     assert len(types) == 70
     got = {r.pos: r.bound for r in closers.all_sources(ev, "event_type", types).collect()}
     assert [got[i] for i in (0, 69, 70, 71, 74)] == [None, None, 0, 10, 40]
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_all_cells_against_cells_row_by_row(seed):
+    import numpy as np
+
+    rng = random.Random(seed)
+    r = rng.randrange(1, 12)
+    rows = [(rng.randrange(40), rng.choice([None, rng.randrange(-9, 9)])) for _ in range(30)]
+    f = cells.CellFold(r)
+    for s, v in rows:
+        f.row(s, v)
+    at, n, values, total, least, most = cells.all_cells(np.array([s for s, _ in rows]), np.array([v is not None for _, v in rows]), np.array([v or 0 for _, v in rows]), r)
+    got = {int(w): (int(a), int(b), int(c) if k else None, int(d) if k else None) for w, a, k, b, c, d in zip(at, n, values, total, least, most, strict=True)}
+    assert got == {w: f.value[w] for w in f.at}
+
+
+def test_cells_of_a_crowded_extent(spark):
+    """30,000 rows in each other's extents: no row may touch every cell. Extents without a value have no sum, as in SQL."""
+    import time
+
+    began = time.time()
+    dense = spark.range(30_000).selectExpr("id AS pos", "id AS x", "id % 1000 AS v")
+    got = cells.cell_fold(dense, S.per_row(100_000, "x"), "v").selectExpr("count(*)", "sum(n)", "sum(s)", "max(lo)", "sum(hi)").first()
+    assert tuple(got) == (30_000, 30_000 * 30_001 // 2, sum((30_000 - i) * (i % 1000) for i in range(30_000)), 0, sum(min(i, 999) for i in range(30_000)))
+    assert time.time() - began < 60
+    none = cells.cell_fold(frame(spark, [(0, 5, None, "a"), (1, 25, 3, "a")]), S.per_row(10, "x"), "v")
+    assert sorted(map(tuple, none.collect())) == [(5, 1, None, None, None), (25, 1, 3, 3, 3)]
