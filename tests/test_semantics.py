@@ -352,3 +352,12 @@ def test_cells_of_a_crowded_extent(spark):
     assert time.time() - began < 60
     none = cells.cell_fold(frame(spark, [(0, 5, None, "a"), (1, 25, 3, "a")]), S.per_row(10, "x"), "v")
     assert sorted(map(tuple, none.collect())) == [(5, 1, None, None, None), (25, 1, 3, 3, 3)]
+
+
+def test_cells_of_every_few_arrivals_of_a_crowded_extent(spark):
+    """Every third arrival defines an extent; a place is kept if any of its rows does, and a row without a number never does."""
+    rows = [(p if p % 11 else None, p * 7919 % 20_011, 1, "a") for p in range(20_000)] + [(30_000, 4, 1, "a")]
+    got = {r.wid: r.n for r in cells.cell_fold(frame(spark, rows), S.every_n(50_000, "x", 3, "pos"), "v").collect()}
+    places = sorted(x for _, x, _, _ in rows)
+    rank = {x: i + 1 for i, x in enumerate(places)}
+    assert got == {x: rank[x] for p, x, _, _ in rows if p is not None and p % 3 == 0}
