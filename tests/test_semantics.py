@@ -361,3 +361,43 @@ def test_cells_of_every_few_arrivals_of_a_crowded_extent(spark):
     places = sorted(x for _, x, _, _ in rows)
     rank = {x: i + 1 for i, x in enumerate(places)}
     assert got == {x: rank[x] for p, x, _, _ in rows if p is not None and p % 3 == 0}
+
+
+def by_definition(rows, r):
+    """(k, wid) -> (n, sum, least, greatest) over the rows (x, v, k) with wid - r < x <= wid."""
+    out = {}
+    for x, _, k in rows:
+        inside = [v for y, v, own in rows if own == k and x - r < y <= x]
+        known = [v for v in inside if v is not None]
+        out[k, x] = (len(inside), sum(known) if known else None, min(known, default=None), max(known, default=None))
+    return out
+
+
+ALL = [A.count_("n"), A.sum_("v", "s"), A.min_("v", "lo"), A.max_("v", "hi")]
+
+
+def against_definition(spark, how, r):
+    rng = random.Random(r)
+    rows = [(rng.randrange(-30, 60), rng.choice([None, rng.randrange(-9, 9)]), rng.choice(["a", "b", None])) for _ in range(150)]
+    got = cells.edge_fold(frame(spark, [(i, *row) for i, row in enumerate(rows)]), S.per_row(r, "x", "k"), ALL, how).collect()
+    assert {(g.k, g.wid): tuple(g)[2:] for g in got} == by_definition(rows, r) and len(got) == len({(x, k) for x, _, k in rows})
+
+
+def crowded(spark, how, aggs):
+    """80,000 rows in each other's extents, in at most a minute: frames that are gathered anew for each row take 3.2 billion steps."""
+    import time
+
+    began = time.time()
+    got = cells.edge_fold(spark.range(80_000).selectExpr("id AS pos", "id AS x", "id % 1000 AS v"), S.per_row(100_000, "x"), aggs, how)
+    got = got.selectExpr("count(*)", *[f"sum({a.name})" for a in aggs]).first()
+    assert time.time() - began < 60
+    return tuple(got)
+
+
+@pytest.mark.parametrize("r", [1, 2, 7, 40, 500])
+def test_window_clause_against_definition(spark, r):
+    against_definition(spark, "window", r)
+
+
+def test_window_clause_counts_of_a_crowded_extent(spark):
+    assert crowded(spark, "window", ALL[:2]) == (80_000, 80_000 * 80_001 // 2, sum((80_000 - i) * (i % 1000) for i in range(80_000)))
