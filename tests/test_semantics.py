@@ -401,3 +401,7 @@ def test_window_clause_against_definition(spark, r):
 
 def test_window_clause_counts_of_a_crowded_extent(spark):
     assert crowded(spark, "window", ALL[:2]) == (80_000, 80_000 * 80_001 // 2, sum((80_000 - i) * (i % 1000) for i in range(80_000)))
+
+
+def test_window_clause_extremes_of_a_crowded_extent(spark):
+    assert crowded(spark, "window", ALL[2:]) == (80_000, 0, sum(min(i, 999) for i in range(80_000)))
