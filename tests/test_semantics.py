@@ -405,3 +405,12 @@ def test_window_clause_counts_of_a_crowded_extent(spark):
 
 def test_window_clause_extremes_of_a_crowded_extent(spark):
     assert crowded(spark, "window", ALL[2:]) == (80_000, 0, sum(min(i, 999) for i in range(80_000)))
+
+
+@pytest.mark.parametrize("r", [1, 2, 7, 40, 500])
+def test_frames_against_definition(spark, r):
+    against_definition(spark, "frame", r)
+
+
+def test_frame_counts_of_a_crowded_extent(spark):
+    assert crowded(spark, "frame", ALL[:2]) == (80_000, 80_000 * 80_001 // 2, sum((80_000 - i) * (i % 1000) for i in range(80_000)))
