@@ -414,3 +414,7 @@ def test_frames_against_definition(spark, r):
 
 def test_frame_counts_of_a_crowded_extent(spark):
     assert crowded(spark, "frame", ALL[:2]) == (80_000, 80_000 * 80_001 // 2, sum((80_000 - i) * (i % 1000) for i in range(80_000)))
+
+
+def test_frame_extremes_of_a_crowded_extent(spark):
+    assert crowded(spark, "frame", ALL[2:]) == (80_000, 0, sum(min(i, 999) for i in range(80_000)))
