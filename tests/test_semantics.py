@@ -418,3 +418,21 @@ def test_frame_counts_of_a_crowded_extent(spark):
 
 def test_frame_extremes_of_a_crowded_extent(spark):
     assert crowded(spark, "frame", ALL[2:]) == (80_000, 0, sum(min(i, 999) for i in range(80_000)))
+
+
+def test_membership_by_row_writes_ids_in_order(spark):
+    """Where extents end at rows, a row's ids come in order inside a bucket of R, each once however many peers define it: unordered, the same pairs take more disk."""
+    rng = random.Random(3)
+    rows = [(i, rng.randrange(-100, 400), 1, "a") for i in range(400)]
+    was = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        got = [tuple(r) for r in semantics.membership_by_row(frame(spark, rows), S.per_row(50, "x"), "pos").collect()]
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", was)
+    ends = {x for _, x, _, _ in rows}
+    assert sorted(got) == sorted((p, w) for p, x, _, _ in rows for w in ends if x <= w < x + 50)
+    met = {}
+    for p, w in got:
+        met.setdefault((p, w // 50), []).append(w)
+    assert all(ws == sorted(ws) for ws in met.values())
