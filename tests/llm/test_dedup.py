@@ -304,3 +304,23 @@ def test_lines_of_odd_rows(docs, odd):
     assert got[1] == (None, 0) and got[2] == ("", 0) and got[9][1] == 0 and got[10] == ("x", 2)
     assert got[5] == ("same text here for all", 0) and got[6] == ("", 1)
     assert linededup.dedup_lines(docs([])).count() == 0
+
+
+def test_sorted_blocks_hold_little():
+    """6 MB of pieces of many anchors: a task sorts about a MB of them at a time, which took 40 bytes a byte."""
+    import random
+    import tracemalloc
+
+    import pyarrow as pa
+
+    from extentflow.llm import spandedup
+
+    rng = random.Random(5)
+    rows = [(i, i, i // 4, 0, 201, rng.randbytes(600)) for i in range(10_000)]
+    rows[9] = (9, 9, 2, 0, 201, rows[8][5])  # a copy in the block of anchor 2
+    batch = pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*rows, strict=True)], names=["t1", "t2", "anchor", "first", "windows", "body"])
+    tracemalloc.start()
+    got = sum((b.to_pylist() for b in spandedup.sorted_ranges([batch], 400)), [])
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert sorted((r["t1"], r["lo"], r["hi"]) for r in got) == [(8, 0, 600), (9, 0, 600)] and peak < 100e6, peak
