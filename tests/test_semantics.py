@@ -407,6 +407,22 @@ def test_window_clause_extremes_of_a_crowded_extent(spark):
     assert crowded(spark, "window", ALL[2:]) == (80_000, 0, sum(min(i, 999) for i in range(80_000)))
 
 
+def shuffled_once_by_chunk(spark, how, exchanges):
+    """Rows are shuffled in chunks with a halo, and copied into the next block behind the last shuffle, not before it; extents are whole where chunks meet."""
+    rng = random.Random(5)
+    rows = [(rng.randrange(-30, 60), rng.choice([None, rng.randrange(-9, 9)]), rng.choice(["a", "b", None])) for _ in range(150)]
+    df, spec = frame(spark, [(i, *row) for i, row in enumerate(rows)]), S.per_row(7, "x", "k")
+    for chunk_size in (1, 7, 20, 1000):
+        got = cells.edge_fold(df, spec, ALL, how, chunk_size).collect()
+        assert {(g.k, g.wid): tuple(g)[2:] for g in got} == by_definition(rows, 7) and len(got) == len({(x, k) for x, _, k in rows})
+    plan = cells.edge_fold(df, spec, ALL, how)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == exchanges and plan.index("Generate inline") < plan.index("Exchange")
+
+
+def test_window_clause_is_shuffled_once(spark):
+    shuffled_once_by_chunk(spark, "window", 1)
+
+
 @pytest.mark.parametrize("r", [1, 2, 7, 40, 500])
 def test_frames_against_definition(spark, r):
     against_definition(spark, "frame", r)
