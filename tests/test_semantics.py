@@ -436,6 +436,10 @@ def test_frame_extremes_of_a_crowded_extent(spark):
     assert crowded(spark, "frame", ALL[2:]) == (80_000, 0, sum(min(i, 999) for i in range(80_000)))
 
 
+def test_frames_are_shuffled_by_chunk(spark):
+    shuffled_once_by_chunk(spark, "frame", 2)
+
+
 def test_membership_by_row_writes_ids_in_order(spark):
     """Where extents end at rows, a row's ids come in order inside a bucket of R, each once however many peers define it: unordered, the same pairs take more disk."""
     rng = random.Random(3)
