@@ -363,6 +363,21 @@ def test_cells_of_every_few_arrivals_of_a_crowded_extent(spark):
     assert got == {x: rank[x] for p, x, _, _ in rows if p is not None and p % 3 == 0}
 
 
+def test_cells_without_a_value_carry_none(spark, sf, monkeypatch):
+    """Counts of cells need places and arrival numbers: nothing else is written with the arrivals, and no extremes are looked for."""
+    from extentflow import workloads
+
+    rows = [(p if p % 11 else None, p * 7919 % 2_011, None if p % 3 else 1, "ab"[p % 2]) for p in range(3_000)]
+    for spec, key in ((S.every_n(500, "x", 3, "pos"), None), (S.every_n(500, "x", 3, "rank(x)"), "k")):
+        full = cells.cell_fold(frame(spark, rows), spec, "v", key)
+        counts = cells.cell_fold(frame(spark, rows), spec, None, key)
+        assert counts.columns == [*([key] if key else []), "wid", "n"] and sorted(map(tuple, counts.collect())) == sorted(map(tuple, full.select(*counts.columns).collect()))
+    written = []
+    monkeypatch.setattr(workloads, "scratch", lambda df, name, put=workloads.scratch: written.append(df.columns) or put(df, name))
+    got = workloads.QUERIES["cell_w5_every_5_arrivals_cells"](spark, sf)
+    assert written == [["pos", "x"]] and sorted(map(tuple, got.collect())) == sorted(map(tuple, workloads.QUERIES["cell_w5_every_5_arrivals_delta"](spark, sf).collect()))
+
+
 def by_definition(rows, r):
     """(k, wid) -> (n, sum, least, greatest) over the rows (x, v, k) with wid - r < x <= wid."""
     out = {}
